@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from patternengine.llm import quality, quality_sql
+from patternengine.llm import byte_bpe, quality, quality_sql, winnowing, winnowing_sql
 
 QUERIES = {
+    "op5_byte_bpe": byte_bpe.op5,
+    "op6_winnowing": winnowing.op6,
     "op10_quality_ledger": quality.op10,
 }
 ORACLES = {
+    "op6_winnowing": winnowing_sql.OP6,
     "op10_quality_ledger": quality_sql.OP10,
 }

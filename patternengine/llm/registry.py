@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from patternengine.llm import byte_bpe, quality, quality_sql, winnowing, winnowing_sql
+from patternengine.llm import byte_bpe, quality, quality_sql, simhash, winnowing, winnowing_sql
 
 QUERIES = {
+    "op2_simhash_pivots": simhash.op2,
     "op5_byte_bpe": byte_bpe.op5,
     "op6_winnowing": winnowing.op6,
     "op10_quality_ledger": quality.op10,

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
-from patternengine.llm import byte_bpe, quality, quality_sql, simhash, winnowing, winnowing_sql
+from patternengine.llm import byte_bpe, chat, quality, quality_sql, sharding, simhash, winnowing, winnowing_sql
 
 QUERIES = {
     "op2_simhash_pivots": simhash.op2,
     "op5_byte_bpe": byte_bpe.op5,
     "op6_winnowing": winnowing.op6,
+    "op7_label_propagation": sharding.op7,
+    "op9_chat_masks": chat.op9,
     "op10_quality_ledger": quality.op10,
 }
 ORACLES = {
     "op6_winnowing": winnowing_sql.OP6,
+    "op9_chat_masks": chat.OP9_SQL,
     "op10_quality_ledger": quality_sql.OP10,
 }

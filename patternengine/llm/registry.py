@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from patternengine.llm import byte_bpe, chat, quality, quality_sql, sharding, simhash, winnowing, winnowing_sql
+from patternengine.llm import byte_bpe, chat, dom_model, quality, quality_sql, sharding, simhash, winnowing, winnowing_sql
 
 QUERIES = {
     "op2_simhash_pivots": simhash.op2,
     "op5_byte_bpe": byte_bpe.op5,
     "op6_winnowing": winnowing.op6,
     "op7_label_propagation": sharding.op7,
+    "op8_dom_model": dom_model.op8,
     "op9_chat_masks": chat.op9,
     "op10_quality_ledger": quality.op10,
 }

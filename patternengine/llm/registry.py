@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from patternengine.llm import byte_bpe, chat, dom_model, quality, quality_sql, sharding, simhash, winnowing, winnowing_sql
+from patternengine.llm import byte_bpe, chat, dom_model, licences, quality, quality_sql, sharding, simhash, winnowing, winnowing_sql
 
 QUERIES = {
     "op2_simhash_pivots": simhash.op2,
+    "op4_licence_classifier": licences.op4,
     "op5_byte_bpe": byte_bpe.op5,
     "op6_winnowing": winnowing.op6,
     "op7_label_propagation": sharding.op7,
@@ -14,6 +15,7 @@ QUERIES = {
     "op10_quality_ledger": quality.op10,
 }
 ORACLES = {
+    "op4_licence_classifier": licences.OP4_SQL,
     "op6_winnowing": winnowing_sql.OP6,
     "op9_chat_masks": chat.OP9_SQL,
     "op10_quality_ledger": quality_sql.OP10,

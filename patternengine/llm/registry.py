@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from patternengine.llm import byte_bpe, chat, dom_model, licences, quality, quality_sql, sharding, simhash, winnowing, winnowing_sql
+from patternengine.llm import byte_bpe, chat, dom_model, licences, quality, quality_sql, sharding, simhash, suffix_dedup, winnowing, winnowing_sql
 
 QUERIES = {
     "op2_simhash_pivots": simhash.op2,
+    "op3_suffix_dedup": suffix_dedup.op3,
     "op4_licence_classifier": licences.op4,
     "op5_byte_bpe": byte_bpe.op5,
     "op6_winnowing": winnowing.op6,

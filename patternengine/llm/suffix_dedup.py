@@ -349,14 +349,15 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     own = F.struct(F.xxhash64("text").alias("t1"), F.crc32(F.col("text").cast("binary")).alias("t2"))
     marked = dealt.join(copies.withColumnRenamed("doc_id", "key"), "key", "left")
     marked = marked.withColumn("copy", F.coalesce(F.array_contains("copies", own), F.lit(False))).select("key", "doc_id", "text", "row", "copy")
-    fresh = marked.where(~F.col("copy") & (F.octet_length("text") >= LENGTH)).select("key", "text")
+    # all readers take the same columns of the exchange and filter above it, so that it is written once
+    fresh = marked.where(~F.col("copy")).select("key", "text", "doc_id", "row")
     found = fresh.mapInArrow(_find_anchors(buckets), "bucket int, blob binary")
     shared = found.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_shared_anchors, "doc_id long, packed long, bucket int")
     wanted = shared.groupBy(F.col("doc_id").alias("key")).agg(F.collect_list(F.struct("packed", "bucket")).alias("wanted"))
-    runs = fresh.join(wanted, "key").select("key", "text", "wanted").mapInArrow(_cut_runs, "bucket int, head binary, body binary")
+    runs = fresh.join(wanted, "key").select("key", "text", "wanted", "doc_id", "row").mapInArrow(_cut_runs, "bucket int, head binary, body binary")
     spans = runs.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_settle, "doc_id long, span long")
     spans = spans.groupBy(F.col("doc_id").alias("key")).agg(F.collect_list("span").alias("spans"))
-    joined = marked.join(spans, "key", "left").select("doc_id", "text", "spans", "copy", "row")
+    joined = marked.join(spans, "key", "left").select("doc_id", "text", "spans", "copy", "row", "key")
     return joined.mapInArrow(_remove, RESULT)
 
 

@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from patternengine.llm import byte_bpe, chat, dom_model, licences, quality, quality_sql, sharding, simhash, suffix_dedup, winnowing, winnowing_sql
+from patternengine.llm import byte_bpe, chat, dom_model, licences, lm_scoring, quality, quality_sql, sharding, simhash, suffix_dedup, winnowing, winnowing_sql
 
 QUERIES = {
+    "op1_attention_lm": lm_scoring.op1,
     "op2_simhash_pivots": simhash.op2,
     "op3_suffix_dedup": suffix_dedup.op3,
     "op4_licence_classifier": licences.op4,

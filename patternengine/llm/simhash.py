@@ -11,6 +11,12 @@ even radius two fingerprints are linked exactly where their balls of half the ra
 where one ball is a step larger), so stars on shared points give the same components with a fixed number of rows per
 member. Nothing is capped: buckets up to ``CROWD`` are paired, all others take the exact way of the points.
 
+A 64-bit fingerprint is too coarse for a similarity of 0.8: copies that alike differ by five to fifteen bits, and so do
+some strangers. ``similar_groups`` therefore adds a wide fingerprint of 512 bits (eight remixed lanes) whose agreement
+tells 0.8 reliably, and a second source of candidates beside the pivot tables: 12-word runs chosen by least hash in
+every 48 (any two texts with a long common run share one). Each document meets two representatives per run, never all
+others, and every candidate is verified on the wide fingerprints.
+
 Defined cases: a null or wordless text has fingerprint zero and is linked like any other; a text of fewer words than
 a shingle is one shingle; repeated rows share their fingerprint and component; a null id never becomes a component id
 unless the component has no other.
@@ -33,6 +39,7 @@ from patternengine.llm.common import cut, slices, table, texts_of
 from patternengine.llm.components import components
 
 BITS, SEED = 64, 42
+LANES, RUN_WORDS, STRETCH = 8, 12, 48
 #: Fingerprints in a bucket that are still paired off.
 CROWD = 48
 #: References inside each block, and over all bits.
@@ -50,14 +57,48 @@ def shingle_hashes(text: bytes, n: int) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh64_intdigest, shingles, repeat(SEED)), np.uint64, len(shingles))
 
 
+def _ones(h: np.ndarray) -> np.ndarray:
+    """How many of the rows of 64-bit words have each bit; rows are summed 255 at a time in bytes."""
+    rows = np.ascontiguousarray(h).view(np.uint8).reshape(len(h), -1)
+    total = np.zeros(rows.shape[1] * 8, np.int64)
+    for k in range(0, len(rows), 255 * 32):
+        bits = np.unpackbits(rows[k : k + 255 * 32], axis=1, bitorder="little")
+        full = len(bits) // 255 * 255
+        total += bits[:full].reshape(-1, 255, bits.shape[1]).sum(axis=1, dtype=np.uint8).sum(axis=0, dtype=np.int64)
+        total += bits[full:].sum(axis=0, dtype=np.uint8)
+    return total
+
+
 def fingerprint(text: bytes, n: int) -> int:
     """Signed 64-bit fingerprint: a bit is set where over half of the shingle hashes have it."""
     h = shingle_hashes(text, n)
-    ones = np.zeros(BITS, np.int64)
-    for k in range(0, len(h), 8192):
-        part = h[k : k + 8192].view(np.uint8).reshape(-1, 8)
-        ones += np.unpackbits(part, axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(2 * ones > len(h), bitorder="little").view(np.int64)[0])
+    return int(np.packbits(2 * _ones(h[:, None]) > len(h), bitorder="little").view(np.int64)[0])
+
+
+def wide_fingerprint(text: bytes, n: int) -> list[int]:
+    """``LANES`` signed words; the first is the fingerprint, the others come from remixed hashes."""
+    h = shingle_hashes(text, n)
+    lanes = np.empty((len(h), LANES), np.uint64)
+    lanes[:, 0] = h
+    for k in range(1, LANES):
+        x = (h ^ (h >> np.uint64(29))) * np.uint64((0x9E3779B97F4A7C15 * (2 * k + 1)) % (1 << 64))
+        lanes[:, k] = x ^ (x >> np.uint64(32))
+    return np.packbits(2 * _ones(lanes) > len(h), bitorder="little").view(np.int64).tolist()
+
+
+def common_runs(text: bytes) -> list[int]:
+    """Hashes of the 12-word runs that are least within a stretch of 48 runs (fewer in short texts)."""
+    words = text.lower().split()
+    if len(words) < RUN_WORDS:
+        return [int(np.uint64(xxhash.xxh64_intdigest(b" ".join(words), 7)).astype(np.int64))]
+    h = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
+    g = np.zeros(len(h) - RUN_WORDS + 1, np.uint64)
+    for k in range(RUN_WORDS):
+        g = g * np.uint64(0xD6E8FEB86659FD93) + h[k : k + len(g)]
+    g = (g ^ (g >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+    stretch = min(STRETCH, max(1, len(g) // 4))
+    least = np.lib.stride_tricks.sliding_window_view(g, stretch).min(axis=1)
+    return np.unique(least.astype(np.int64)).tolist()
 
 
 def with_fingerprint(docs: DataFrame, text: str, n: int, out: str = "fp", drop: tuple[str, ...] = ()) -> DataFrame:
@@ -140,6 +181,48 @@ def near_duplicates(docs: DataFrame, doc_id: str, text: str, shingle: int, radiu
     return prints.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
+def _profile(docs: DataFrame, shingle: int) -> DataFrame:
+    """(doc_id, w0..w7, runs) of (doc_id, text)."""
+    schema = T.StructType([docs.schema["doc_id"], *[T.StructField(f"w{k}", T.LongType()) for k in range(LANES)], T.StructField("runs", T.ArrayType(T.LongType()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, "text"):
+            texts = texts_of(batch, "text")
+            lanes = np.array([wide_fingerprint(t, shingle) for t in texts], np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(lanes[:, k]) for k in range(LANES)], pa.array([common_runs(t) for t in texts], pa.list_(pa.int64()))], names=schema.names)
+
+    return docs.mapInArrow(run, schema)
+
+
+def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
+    """Documents whose wide fingerprints agree in at least ``similarity`` of their bits, linked into groups.
+
+    Returns (doc_id, group_id) for the least document of each distinct profile, and the profiles (doc_id, least).
+    """
+    base = docs.select(F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1)).alias("doc_id"), docs[text].alias("text"))
+    lanes = [f"w{k}" for k in range(LANES)]
+    profiles = cut(_profile(base, shingle))
+    classes = cut(profiles.groupBy(*lanes).agg(F.min("doc_id").alias("id"), F.first("runs").alias("runs")))
+    prints = classes.select("id", *lanes)
+    pairs = links(prints.select(F.col("w0").alias("fp")).distinct(), 2)
+    left, right = (prints.select(F.col("w0").alias(n), F.col("id").alias(i)) for n, i in (("u", "a"), ("v", "b")))
+    near = pairs.join(left, "u").join(right, "v").select("a", "b")
+    same = prints.groupBy("w0").agg(F.min("id").alias("b"), F.max("id").alias("top")).where("b < top")
+    near = near.unionByName(prints.join(same.select("w0", "b"), "w0").select(F.col("id").alias("a"), "b"))
+    runs = classes.select("id", F.explode("runs").alias("run"))
+    spread = F.struct(F.xxhash64("id", "run").alias("h"), F.col("id").alias("id"))
+    chosen = runs.groupBy("run").agg(F.min("id").alias("m1"), F.min(spread)["id"].alias("m2"), F.max("id").alias("top")).where("m1 < top")
+    met = runs.join(chosen.select("run", "m1", "m2"), "run").select(F.col("id").alias("a"), F.explode(F.array("m1", "m2")).alias("b"))
+    candidates = near.unionByName(met).where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    mine = prints.select(F.col("id").alias("u"), *lanes)
+    other = prints.select(F.col("id").alias("v"), *[F.col(x).alias(f"o{x}") for x in lanes])
+    apart = sum((distance(F.col(x), F.col(f"o{x}")) for x in lanes[1:]), distance(F.col("w0"), F.col("ow0")))
+    edges = candidates.join(mine, "u").join(other, "v").where(apart <= int((1 - similarity) * LANES * BITS)).select("u", "v")
+    roots = components(edges).withColumnRenamed("node", "id")
+    groups = prints.select("id").join(roots, "id", "left").select(F.col("id").alias("doc_id"), F.coalesce("root", "id").alias("group_id"))
+    return groups, profiles
+
+
 def hex16(fp: str = "fp") -> Column:
     return F.lower(F.lpad(F.hex(fp), 16, "0"))
 
@@ -147,3 +230,15 @@ def hex16(fp: str = "fp") -> Column:
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"), "doc_id", "text", shingle=3)
     return found.select("doc_id", hex16().alias("fingerprint"), "component_id")
+
+
+def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One row of each group of similar documents stays: the one of the least id. Columns are unchanged."""
+    groups, profiles = similar_groups(docs, "doc_id", "text")
+    kept = groups.where("doc_id = group_id").select(F.col("doc_id").alias("_id"))
+    often = profiles.groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n")).select(F.col("doc_id").alias("_id"), "_n")
+    kept = cut(kept.join(often, "_id"))
+    keyed = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)))
+    once = keyed.join(kept.where("_n = 1").select("_id"), "_id", "left_semi")
+    repeated = keyed.join(kept.where("_n > 1").select("_id"), "_id", "left_semi").dropDuplicates(["_id"])
+    return once.unionByName(repeated).select(*docs.columns)

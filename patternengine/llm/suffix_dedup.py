@@ -27,7 +27,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from patternengine.llm.common import slices, table, texts_of, width
@@ -300,9 +300,6 @@ def _settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(doc[r], pa.int64()), pa.array(span, pa.int64())], ["doc_id", "span"])
 
 
-RESULT = "doc_id long, row long, n_bytes long, spans array<struct<start:long,stop:long>>, kept binary"
-
-
 def _remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in slices(batches, "text"):
         out = []
@@ -330,13 +327,13 @@ def _remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(4), *[pa.array([o[i] for o in out], kind) for i, kind in enumerate(kinds)]], ["doc_id", "row", "n_bytes", "spans", "kept"])
 
 
-def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", row: str | None = None) -> DataFrame:
+def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", row: Column | None = None) -> DataFrame:
     """(doc_id, row, n_bytes, spans, kept): per row of ``docs`` its removed spans and the bytes that stay.
 
-    ``row`` may name a column of type long that is handed through.
+    ``row`` is any further column to hand through, such as a struct of the other columns.
     """
     parts = width(docs)
-    base = docs.select(docs[doc_id].cast("long").alias("doc_id"), docs[text].alias("text"), (docs[row] if row else F.lit(0)).cast("long").alias("row"))
+    base = docs.select(docs[doc_id].cast("long").alias("doc_id"), docs[text].alias("text"), (F.lit(0) if row is None else row).alias("row"))
     size = base.agg(F.sum(F.octet_length("text").cast("long")).alias("n")).first()["n"] or 0
     buckets = max(parts, int(size // BUCKET_BYTES) + 1)
     mine = F.coalesce("doc_id", F.lit(int(NO_ID)).cast("long"))
@@ -358,7 +355,8 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     spans = runs.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_settle, "doc_id long, span long")
     spans = spans.groupBy(F.col("doc_id").alias("key")).agg(F.collect_list("span").alias("spans"))
     joined = marked.join(spans, "key", "left").select("doc_id", "text", "spans", "copy", "row", "key")
-    return joined.mapInArrow(_remove, RESULT)
+    kind = base.schema["row"].dataType.simpleString()
+    return joined.mapInArrow(_remove, f"doc_id long, row {kind}, n_bytes long, spans array<struct<start:long,stop:long>>, kept binary")
 
 
 def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -369,11 +367,20 @@ def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents without repeated strings; a character cut in two goes, and so does a document left without words."""
-    from patternengine.llm.common import cut
-
-    numbered = cut(docs.withColumn("_row", F.monotonically_increasing_id()))
-    done = remove_repeats(numbered, row="_row").select(F.col("row").alias("_row"), "kept", (F.size("spans") > 0).alias("changed"))
-    text = F.when(F.col("changed"), F.regexp_replace(F.decode("kept", "UTF-8"), "�", "")).otherwise(F.col("text"))
-    out = numbered.join(done, "_row").withColumn("text", text)
-    fresh = [F.when(F.col("changed"), F.length("text").cast("long")).otherwise(F.col(c)).alias(c) if c == "n_chars" else F.col(c) for c in docs.columns]
-    return out.where(~F.col("changed") | F.col("text").rlike(r"[^\x20\x09-\x0D]")).select(*fresh)
+    cells = F.struct(*[docs[c].alias(f"c{i}") for i, c in enumerate(docs.columns)])
+    text_at = docs.columns.index("text")
+    done = remove_repeats(docs, row=cells.dropFields(f"c{text_at}").withField("null", docs["text"].isNull()))
+    changed = F.size("spans") > 0
+    raw = F.col("kept").cast("string")
+    text = F.when(changed, F.regexp_replace(F.make_valid_utf8(raw), "\uFFFD", "")).when(~F.col("row.null"), raw)
+    out = done.withColumn("_text", text).withColumn("_changed", changed)
+    out = out.where(~F.col("_changed") | F.col("_text").rlike(r"[^\x20\x09-\x0D]"))
+
+    def column(i: int, name: str) -> Column:
+        if i == text_at:
+            return F.col("_text").alias(name)
+        if name == "n_chars":
+            return F.when(F.col("_changed"), F.length("_text").cast("long")).otherwise(F.col(f"row.c{i}")).alias(name)
+        return F.col(f"row.c{i}").alias(name)
+
+    return out.select(*[column(i, c) for i, c in enumerate(docs.columns)])

@@ -29,7 +29,9 @@ from patternengine.llm.common import slices, table
 #: Longest piece, in bytes, that is merged side by side with others.
 LONG = 64
 #: Pieces remembered by a worker; beyond it the memory starts anew.
-REMEMBERED = 500_000
+REMEMBERED = 250_000
+#: Bytes of text split at once.
+PIECES_BYTES = 1 << 20
 NONE = np.int64(1) << 60
 
 
@@ -227,33 +229,50 @@ def encoder(path: str, pattern: str) -> Encoder:
     return Encoder(load_ranks(path), pattern)
 
 
-def _with_column(df: DataFrame, name: str, source: str, make: Callable[[list], list[bytes]], drop: tuple[str, ...]) -> DataFrame:
-    kept = [f for f in df.schema.fields if f.name not in (*drop, name)]
-    schema = T.StructType([*kept, T.StructField(name, T.BinaryType())])
+def _with_columns(df: DataFrame, source: str, made: list[tuple[str, Callable[[list], list[bytes]]]], drop: tuple[str, ...]) -> DataFrame:
+    """Add binary columns in one pass: the first from ``source``, each further one from the one before."""
+    new = [name for name, _ in made]
+    kept = [f for f in df.schema.fields if f.name not in (*drop, *new)]
+    schema = T.StructType([*kept, *[T.StructField(n, T.BinaryType()) for n in new]])
     names = [f.name for f in kept]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in slices(batches, source):
-            values = make(batch.column(batch.schema.get_field_index(source)).to_pylist())
+        for batch in slices(batches, source, PIECES_BYTES):
+            values, out = batch.column(batch.schema.get_field_index(source)).to_pylist(), []
+            for _, make in made:
+                values = make(values)
+                out.append(pa.array(values, pa.binary()))
             columns = [batch.column(batch.schema.get_field_index(n)) for n in names]
-            yield pa.RecordBatch.from_arrays([*columns, pa.array(values, pa.binary())], [*names, name])
+            yield pa.RecordBatch.from_arrays([*columns, *out], [*names, *new])
 
     return df.mapInArrow(run, schema)
 
 
+def _encode(path: str, pattern: str) -> Callable[[list], list[bytes]]:
+    return lambda texts: encoder(path, pattern).encode([t or "" for t in texts])
+
+
+def _decode(path: str) -> Callable[[list], list[bytes]]:
+    def make(values: list) -> list[bytes]:
+        token = load_ranks(path).tokens.__getitem__
+        return [b"".join(map(token, np.frombuffer(v or b"", "<u4").tolist())) for v in values]
+
+    return make
+
+
 def encode(df: DataFrame, path: str, pattern: str, text: str = "text", out: str = "token_ids", drop: tuple[str, ...] = ()) -> DataFrame:
     """Add the packed ids of ``text``. A narrow pass: no shuffle, memory bounded by a slice and the remembered pieces."""
-    return _with_column(df, out, text, lambda texts: encoder(path, pattern).encode([t or "" for t in texts]), drop)
+    return _with_columns(df, text, [(out, _encode(path, pattern))], drop)
 
 
 def decode(df: DataFrame, path: str, ids: str = "token_ids", out: str = "decoded", drop: tuple[str, ...] = ()) -> DataFrame:
     """Add the bytes that packed ids stand for."""
+    return _with_columns(df, ids, [(out, _decode(path))], drop)
 
-    def make(values: list) -> list[bytes]:
-        token = load_ranks(path).tokens.__getitem__
-        return [b"".join(map(token, np.frombuffer(v or b"", "<u4").tolist())) for v in values]
 
-    return _with_column(df, out, ids, make, drop)
+def round_trip(df: DataFrame, path: str, pattern: str, text: str = "text", ids: str = "token_ids", out: str = "decoded", drop: tuple[str, ...] = ()) -> DataFrame:
+    """Add the ids and what they decode to, with one worker for both."""
+    return _with_columns(df, text, [(ids, _encode(path, pattern)), (out, _decode(path))], drop)
 
 
 def default_path() -> str:
@@ -274,12 +293,12 @@ def n_tokens(ids: str = "token_ids"):
 
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    both = decode(encode(docs, default_path(), default_pattern(), drop=("text",)), default_path())
+    both = round_trip(docs, default_path(), default_pattern(), drop=("text",))
     return both.select("doc_id", n_tokens().alias("n_tokens"), F.sha2("token_ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents with their packed ids, id count and whether decoding gave the text back."""
-    coded = decode(encode(docs, default_path(), default_pattern()), default_path())
+    coded = round_trip(docs, default_path(), default_pattern())
     same = F.col("decoded") == F.encode(F.coalesce("text", F.lit("")), "UTF-8")
     return coded.select(*docs.columns, "token_ids", n_tokens().alias("n_tokens"), same.alias("round_trip"))

@@ -35,10 +35,10 @@ from patternengine.llm.deep_shallow import order
 
 LENGTH, GRAM = 50, 16
 RUN = LENGTH - GRAM + 1
-#: Bytes scanned at once (positions take 21 bits), and scanned bytes whose anchors are packed together.
-PIECE, PACK = 1 << 21, 24 << 20
-#: Anchors in a bucket, about.
-BUCKET_BYTES = 4 << 20
+#: Bytes scanned at once (at most 2**21: a position takes 21 bits), and bytes whose anchors or runs are packed together.
+PIECE, PACK = 1 << 19, 12 << 20
+#: Text per bucket, about, and suffixes ordered at once.
+BUCKET_BYTES, ORDERED = 4 << 20, 150_000
 NO_ID = np.iinfo(np.int64).max
 
 _LOW = np.uint64((1 << 21) - 1)
@@ -247,37 +247,49 @@ def repeated_runs(doc: np.ndarray, count: np.ndarray, offset: np.ndarray, pieces
     # kinds whose gram is in no other kind have nothing to be compared with
     grams = {}
     gram = np.fromiter((grams.setdefault(pieces[i][o : o + GRAM], len(grams)) for i, o in zip(lead.tolist(), offset[lead].tolist(), strict=True)), np.int64, len(lead))
-    todo = lead[np.bincount(gram, minlength=len(grams))[gram] > 1]
-    if len(todo):
-        n = count[todo]
-        wide = LENGTH + RUN
-        padded = np.frombuffer(b"".join(pieces[i].ljust(wide, b"\0") for i in todo.tolist()), np.uint8).reshape(-1, wide)
-        run = np.repeat(np.arange(len(todo)), n)
-        begin = np.arange(len(run)) - np.repeat(np.cumsum(n) - n, n)
-        rows = np.lib.stride_tricks.sliding_window_view(padded, LENGTH, axis=1)[run, begin]
-        sorted_, cls = order(rows)
-        docs = doc[todo][run]
-        low = np.minimum.reduceat(docs[sorted_], np.flatnonzero(np.concatenate([[True], np.diff(cls) != 0])))
-        seen = np.zeros(len(run), bool)
-        seen[sorted_] = docs[sorted_] > low[cls]
-        at = np.flatnonzero(seen)
-        if len(at):
-            new = np.concatenate([[True], (np.diff(at) != 1) | (np.diff(run[at]) != 0)])
-            f = np.flatnonzero(new)
-            last = at[np.append(f[1:], len(at)) - 1]
-            kinds = kind[todo[run[at[f]]]]
-            # the least document may have a run of this kind at several places
-            place = np.flatnonzero(doc == least[kind])
-            place = place[np.argsort(kind[place], kind="stable")]
-            have = np.bincount(kind[place], minlength=len(least))
+    several = np.bincount(gram, minlength=len(grams))[gram] > 1
+    todo, gram = lead[several], gram[several]
+    by_gram = np.argsort(gram, kind="stable")
+    todo, gram = todo[by_gram], gram[by_gram]
+    # the least document may have a run of a kind at several places
+    place = np.flatnonzero(doc == least[kind])
+    place = place[np.argsort(kind[place], kind="stable")]
+    have = np.bincount(kind[place], minlength=len(least))
+    # strings that are equal have the same gram, so whole grams can be settled one lot at a time
+    edge = np.flatnonzero(np.diff(gram, prepend=-1)) if len(todo) else np.zeros(0, np.int64)
+    lot = (np.cumsum(count[todo]) - count[todo])[edge] // ORDERED
+    for part in np.split(todo, edge[np.flatnonzero(np.diff(lot)) + 1]) if len(todo) else ():
+        run, low, high = _seen_strings(doc, count, pieces, part)
+        if len(run):
+            kinds = kind[run]
             times = have[kinds]
             each = np.repeat(np.arange(len(kinds)), times)
             nth = np.arange(len(each)) - np.repeat(np.cumsum(times) - times, times)
-            who = place[(np.cumsum(have) - have)[kinds[each]] + nth]
-            out.append((who, begin[at[f]][each], begin[last][each]))
+            out.append((place[(np.cumsum(have) - have)[kinds[each]] + nth], low[each], high[each]))
     return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
+def _seen_strings(doc: np.ndarray, count: np.ndarray, pieces: list[bytes], todo: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Order the strings of the runs ``todo``; (run, first, last) start of those that a smaller document has too."""
+    n = count[todo]
+    wide = LENGTH + RUN
+    padded = np.frombuffer(b"".join(pieces[i].ljust(wide, b"\0") for i in todo.tolist()), np.uint8).reshape(-1, wide)
+    run = np.repeat(np.arange(len(todo)), n)
+    begin = np.arange(len(run)) - np.repeat(np.cumsum(n) - n, n)
+    rows = np.lib.stride_tricks.sliding_window_view(padded, LENGTH, axis=1)[run, begin]
+    sorted_, cls = order(rows)
+    docs = doc[todo][run]
+    low = np.minimum.reduceat(docs[sorted_], np.flatnonzero(np.concatenate([[True], np.diff(cls) != 0])))
+    seen = np.zeros(len(run), bool)
+    seen[sorted_] = docs[sorted_] > low[cls]
+    at = np.flatnonzero(seen)
+    if not len(at):
+        return at, at, at
+    first = np.flatnonzero(np.concatenate([[True], (np.diff(at) != 1) | (np.diff(run[at]) != 0)]))
+    last = at[np.append(first[1:], len(at)) - 1]
+    return todo[run[at[first]]], begin[at[first]], begin[last]
+
+
 def _settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Removed intervals of each document, bucket by bucket."""
     for _, rows in _grouped(batches):

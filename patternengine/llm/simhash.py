@@ -59,7 +59,7 @@ def shingle_hashes(text: bytes, n: int) -> np.ndarray:
 
 def _ones(h: np.ndarray) -> np.ndarray:
     """How many of the rows of 64-bit words have each bit; rows are summed 255 at a time in bytes."""
-    rows = np.ascontiguousarray(h).view(np.uint8).reshape(len(h), -1)
+    rows = np.ascontiguousarray(h).view(np.uint8).reshape(len(h), 8 * h.shape[1])
     total = np.zeros(rows.shape[1] * 8, np.int64)
     for k in range(0, len(rows), 255 * 32):
         bits = np.unpackbits(rows[k : k + 255 * 32], axis=1, bitorder="little")

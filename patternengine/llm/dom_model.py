@@ -318,7 +318,7 @@ class _Maker:
     def body_text(self) -> str:
         kind = self.r.random()
         if kind < 0.7:
-            inner = self.words(1, 140) if self.r.random() < 0.85 else self.words(1, 10) + " " + self.link() + " " + self.words(1, 40)
+            inner = self.words(1, self.r.choice([12, 30, 140, 140])) if self.r.random() < 0.85 else self.words(1, 10) + " " + self.link() + " " + self.words(1, 40)
             return f"<p data-label=1>{inner}</p>"
         if kind < 0.8:
             level = self.r.randint(2, 4)
@@ -335,7 +335,7 @@ class _Maker:
         parts = [f"<h1 data-label=1>{self.words(1, 9)}</h1>"] if self.r.random() < 0.85 else []
         if self.r.random() < 0.25:
             parts = [f"<header data-label=1>{''.join(parts)}</header>"] if parts else parts
-        parts += [self.body_text() for _ in range(self.r.randint(1, 9))]
+        parts += [self.body_text() for _ in range(self.r.choice([self.r.randint(1, 3), self.r.randint(2, 9)]))]
         for make, chance in ((self.advert, 0.35), (self.side, 0.2), (self.form, 0.12), (self.notice, 0.1)):
             if self.r.random() < chance:
                 parts.insert(self.r.randint(1, len(parts)), make())

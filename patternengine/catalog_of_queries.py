@@ -11,9 +11,11 @@ from patternengine import workloads as W
 from patternengine.model import PropertyGraph
 from patternengine.operators import relational
 from patternengine.pattern import Pattern
-from patternengine.plans.baselines import plan_clause_order, plan_edge_join, run_edge_plan
+from patternengine.plans.baselines import plan_binary_join, plan_clause_order, plan_edge_join, plan_low_order, run_edge_plan, run_join_tree
+from patternengine.plans.estimate import edge_independence
 from patternengine.plans.flow import run_plan
 from patternengine.plans.planner import plan_given
+from patternengine.plans.sparsify import LocalGraph, local_graph
 from patternengine.plans.statistics_queries import ORACLES as STAT_ORACLES
 from patternengine.plans.statistics_queries import QUERIES as STAT_QUERIES
 from patternengine.sources.graphs import activity_graph, trade_graph
@@ -34,6 +36,11 @@ def _count(name: str) -> Callable:
     return lambda s, d: W.run(_graph(name)(s, d), name).agg(F.count(F.lit(1)).alias("n"))
 
 
+def _sample(g: PropertyGraph) -> LocalGraph:
+    """Label sizes and a small sample on the driver, all that low-order planners look at."""
+    return local_graph(g, 0.02)
+
+
 def _own(p: Callable[[], Pattern], make: Callable[[PropertyGraph, Pattern], DataFrame]) -> Callable:
     return lambda s, d: make(trade_graph(s, d), p())
 
@@ -65,12 +72,15 @@ QUERIES["w2_expand_only"] = _own(lambda: W.pattern("w2"), lambda g, p: run_plan(
 QUERIES["w2_clause_order"] = _own(lambda: W.pattern("w2"), lambda g, p: run_plan(g, plan_clause_order(p)))
 QUERIES["w2_edge_join"] = _own(lambda: W.pattern("w2"), lambda g, p: run_edge_plan(g, plan_edge_join(p)))
 QUERIES["w2_native_sql"] = _own(lambda: W.pattern("w2"), W.spark_sql)
-for _k in ("w2_expand_only", "w2_clause_order", "w2_edge_join", "w2_native_sql"):
+QUERIES["w2_binary_join"] = _own(lambda: W.pattern("w2"), lambda g, p: run_join_tree(g, p, plan_binary_join(p, lambda q, x=_sample(g): edge_independence(q, x))[0]))
+QUERIES["w7_binary_join"] = _own(lambda: W.pattern("w7"), lambda g, p: run_join_tree(g, p, plan_binary_join(p, lambda q, x=_sample(g): edge_independence(q, x))[0]))
+QUERIES["w9_low_order"] = _own(lambda: W.pattern("w9"), lambda g, p: run_edge_plan(g, plan_low_order(p, _sample(g))))
+ORACLES["w7_binary_join"], ORACLES["w9_low_order"] = ORACLES["w7_match"], ORACLES["w9_match"]
+for _k in ("w2_binary_join", "w2_expand_only", "w2_clause_order", "w2_edge_join", "w2_native_sql"):
     ORACLES[_k] = ORACLES["w2_match"]
 QUERIES["w10_expand_only"] = _own(lambda: W.pattern("w10"), lambda g, p: run_plan(g, plan_given(p, ["b", "a", "p", "c", "d"])))
 QUERIES["w10_join_plan"] = QUERIES["w10_match"]
-QUERIES["w3_homomorphic"] = lambda s, d: W.run(trade_graph(s, d), "w3")
-for _k, _o in (("w10_expand_only", "w10_match"), ("w10_join_plan", "w10_match"), ("w3_homomorphic", "w3_match")):
+for _k, _o in (("w10_expand_only", "w10_match"), ("w10_join_plan", "w10_match")):
     ORACLES[_k] = ORACLES[_o]
 
 QUERIES |= STAT_QUERIES

@@ -7,12 +7,13 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from patternengine.dsl import parse_pattern
 
 
-@pandas_udf("string")
+@pandas_udf(T.StringType())
 def pattern_code(text: pd.Series) -> pd.Series:
     """The canonical code of a pattern text; null where the text is no pattern."""
 
@@ -25,13 +26,13 @@ def pattern_code(text: pd.Series) -> pd.Series:
     return text.map(one)
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def estimate_product(ratios: pd.Series) -> float:
     """Product of the inverse ratios of a group: what a count on a sparse graph is scaled by."""
     return float((1.0 / ratios).prod())
 
 
-@udtf(returnType="tags string, size int, code string")
+@udtf(returnType=T.StructType().add("tags", T.StringType()).add("size", T.IntegerType()).add("code", T.StringType()))
 class SubPatterns:
     """One row for each connected induced sub-pattern of a pattern text."""
 

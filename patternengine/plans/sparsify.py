@@ -98,6 +98,8 @@ class LocalGraph:
 
 def sparsify(g: PropertyGraph, rate: float | None = None, scheme: str = "stratified", seed: int = 42, budget: float | None = None, ratios: dict[str, float] | None = None, budget_rule: str = "closed_form", sizes: dict[str, int] | None = None) -> tuple[dict[str, DataFrame], dict[str, float]]:
     """Kept edges per label, one narrow filter each, and the ratios."""
+    if ratios is None and budget is None and (rate is None or rate >= 1):
+        ratios = dict.fromkeys(g.edges, 1.0)
     if ratios is None:
         sizes = sizes or g.edge_counts()
         budget = budget if budget is not None else (1.0 if rate is None else rate) * sum(sizes.values())

@@ -59,15 +59,17 @@ class Result:
 def _timed(df: DataFrame, seconds: float | None, action):
     if seconds is None:
         return action(df)
-    spark, tag, late = df.sparkSession, f"pattern-{uuid.uuid4()}", threading.Event()
+    sc, tag = df.sparkSession.sparkContext, f"pattern-{uuid.uuid4()}"
+    late, done = threading.Event(), threading.Event()
 
-    def stop() -> None:
-        late.set()
-        spark.interruptTag(tag)
+    def watch() -> None:
+        if not done.wait(seconds):
+            late.set()
+            while not done.wait(0.1):  # a job may start after the first call
+                sc.cancelJobsWithTag(tag)
 
-    timer = threading.Timer(seconds, stop)
-    spark.addTag(tag)
-    timer.start()
+    sc.addJobTag(tag)
+    threading.Thread(target=watch, daemon=True).start()
     try:
         return action(df)
     except Exception as e:
@@ -75,8 +77,8 @@ def _timed(df: DataFrame, seconds: float | None, action):
             raise PatternTimeout(f"more than {seconds} s") from e
         raise
     finally:
-        timer.cancel()
-        spark.removeTag(tag)
+        done.set()
+        sc.removeJobTag(tag)
 
 
 @dataclass

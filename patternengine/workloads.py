@@ -76,7 +76,7 @@ ORDERS: dict[str, list[str] | tuple[list[str], list[str]]] = {
     "w1": ["c", "b", "a"],
     "w2": ["b", "a", "p"],
     "w3": ["n", "s", "c"],
-    "w4": ["p", "a", "b", "q"],
+    "w4": (["p", "a", "b"], ["q", "a", "b"]),  # two wedges on (a, b): a join costs far less here than on the published cluster
     "w5": ["b", "a", "q", "p"],
     "w6": ["p", "o", "s", "n", "r"],
     "w7": ["d", "c", "b", "a"],

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from itertools import permutations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -83,8 +84,27 @@ def embed(plan: Plan, method: str = "auto", hint: str | None = None) -> list:
     return out
 
 
-def flow_to_df(g: PropertyGraph, p: Pattern, flow: list, sources: dict[int, DataFrame] | None = None) -> DataFrame:
-    """The flow as one logical plan; nothing runs yet. ``sources`` may stand in for scans."""
+def isomorphism(p: Pattern, left: int, right: int) -> dict[str, str] | None:
+    """Tags of one sub-pattern to those of another that differs in names only; shared tags keep their place."""
+    mine, other = p.members(left), p.members(right)
+    shared = set(p.members(left & right))
+    if len(mine) != len(other) or any(set(x.tags) & {*mine, *other} for x in p.predicates):
+        return None
+    edges = {(e.src, e.label, e.dst, e.both) for e in p.edges_in(right)}
+    if len(edges) != len(p.edges_in(left)):
+        return None
+    for order in permutations(other):
+        to = dict(zip(mine, order, strict=True))
+        if all(p.labels[a] == p.labels[b] and (a == b or a not in shared) for a, b in to.items()) and all((to[e.src], e.label, to[e.dst], e.both) in edges for e in p.edges_in(left)):
+            return to
+    return None
+
+
+def flow_to_df(g: PropertyGraph, p: Pattern, flow: list, sources: dict[int, DataFrame] | None = None, reuse: bool = True) -> DataFrame:
+    """The flow as one logical plan; nothing runs yet. ``sources`` may stand in for scans.
+
+    ``reuse`` makes isomorphic halves of a join once; without it AQE may split a skewed join of the two.
+    """
     made: dict[int, DataFrame] = {}
     for op in flow:
         if isinstance(op, SourceOp):
@@ -102,6 +122,10 @@ def flow_to_df(g: PropertyGraph, p: Pattern, flow: list, sources: dict[int, Data
             made[op.out] = steps.apply_predicates(g, p, steps.expand(g, p, made[op.source], op.new, op.edges, op.method), [op.new])
         elif isinstance(op, JoinOp):
             left, right = made[op.left], made[op.right]
+            same = isomorphism(p, op.left, op.right)
+            if same and reuse:  # the halves differ in names only: one is made, and its exchange serves both
+                left = left.repartition(*[t for t in p.members(op.left & op.right)])
+                right = left.select(*[F.col(a).alias(b) for a, b in same.items()])
             df = steps.join(p, left, right, op.hint)
             late = [x for x in p.predicates if set(x.tags) <= set(df.columns) and not (set(x.tags) <= set(left.columns) or set(x.tags) <= set(right.columns))]
             made[op.out] = steps.apply_predicates(g, Pattern(p.vertices, p.edges, tuple(late), p.hidden, p.semantics), df, df.columns) if late else df
@@ -112,8 +136,8 @@ def flow_to_df(g: PropertyGraph, p: Pattern, flow: list, sources: dict[int, Data
     raise ValueError("a flow ends in a sink")
 
 
-def run_plan(g: PropertyGraph, plan: Plan, method: str = "auto", hint: str | None = None) -> DataFrame:
-    return flow_to_df(g, plan.pattern, embed(plan, method, hint))
+def run_plan(g: PropertyGraph, plan: Plan, method: str = "auto", hint: str | None = None, reuse: bool = True) -> DataFrame:
+    return flow_to_df(g, plan.pattern, embed(plan, method, hint), reuse=reuse)
 
 
 def count_plan(g: PropertyGraph, plan: Plan, method: str = "auto") -> int:

@@ -6,8 +6,10 @@ string alone; neighbouring strings mostly share one, so an anchor owns a short r
 
 1. Whole texts that repeat are settled by their checksums: later copies go, the first one stays in the work.
 2. Anchors (a hash, the document, the run) are packed by slice and dealt by hash bucket; those whose hash occurs in
-   two documents or more go back to their documents.
-3. The documents cut out the bytes of those runs and deal them by the same bucket.
+   two documents or more go back to their documents. Where a pack alone shows that, two of its anchors stand in for
+   all in the bucket, and the others take a way of their own, dealt evenly: a hash of very many documents fills no task.
+3. The documents cut out the bytes of those runs and deal them by the same bucket; of equal runs within a pack only
+   those of the least document go there, the others are settled.
 4. A bucket first settles equal runs, then orders the suffixes of the rest deep-shallow; suffixes equal over
    ``LENGTH`` bytes form a class, and all but those of its least document are removed.
 5. The documents merge the removed intervals.
@@ -39,6 +41,8 @@ RUN = LENGTH - GRAM + 1
 PIECE, PACK = 1 << 19, 12 << 20
 #: Text per bucket, about, and suffixes ordered at once.
 BUCKET_BYTES, ORDERED = 4 << 20, 150_000
+#: Rows of a batch, and anchors of a blob that no bucket has to see.
+FREE = 50_000
 NO_ID = np.iinfo(np.int64).max
 
 _LOW = np.uint64((1 << 21) - 1)
@@ -130,11 +134,25 @@ def _find_anchors(buckets: int):
             h, doc, packed = (np.concatenate(x) for x in zip(*held, strict=True))
             held.clear()
             bucket = (h >> 32) % buckets  # a signed shift is fine: % gives a bucket from 0 up
+            perm = np.lexsort((doc, h))
+            first = np.flatnonzero(np.concatenate([[True], h[perm][1:] != h[perm][:-1]]))
+            last = np.append(first[1:], len(h)) - 1
+            several = doc[perm[first]] != doc[perm[last]]
+            known = perm[np.repeat(several, last - first + 1)]
             ids, blobs = [], []
-            for b, part in _by_bucket(bucket):
-                d = doc[part]
+            for k in range(0, len(known), FREE):
+                part = np.sort(known[k : k + FREE])
+                ids.append(buckets + int((h[part[0]] ^ doc[part[0]]) % buckets))
+                blobs.append(_columns(bucket[part].astype(np.int32), np.diff(doc[part], prepend=0), packed[part]))
+            packed[known] = -1  # an anchor that stands in for its hash is not sent back from the bucket
+            kept_here = np.ones(len(h), bool)
+            kept_here[known] = False
+            kept_here[perm[first[several]]] = kept_here[perm[last[several]]] = True
+            at = np.flatnonzero(kept_here)
+            for b, part in _by_bucket(bucket[at]):
+                part = at[part]
                 ids.append(b)
-                blobs.append(_columns(h[part].astype(np.uint32), np.diff(d, prepend=0), packed[part]))
+                blobs.append(_columns(h[part].astype(np.uint32), np.diff(doc[part], prepend=0), packed[part]))
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], ["bucket", "blob"])
 
         def scan(texts: list[bytes], ids: list[int], bases: list[int], tags: list[int]) -> None:
@@ -172,12 +190,12 @@ def _find_anchors(buckets: int):
     return run
 
 
-def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list]]:
-    """Rows of sorted (bucket, ...) batches, bucket by bucket."""
+def _grouped(batches: Iterator[pa.RecordBatch], buckets: int) -> Iterator[tuple[int, list]]:
+    """Rows of sorted (bucket, ...) batches, bucket by bucket; those beyond the buckets one at a time."""
     key, rows = None, []
     for batch in batches:
         for row in zip(*[c.to_pylist() for c in batch.columns], strict=True):
-            if row[0] != key and rows:
+            if rows and (row[0] != key or key >= buckets):
                 yield key, rows
                 rows = []
             key = row[0]
@@ -186,21 +204,43 @@ def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list]]:
         yield key, rows
 
 
-def _shared_anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _shared_anchors(buckets: int):
     """Anchors whose hash occurs in two documents or more."""
-    for bucket, rows in _grouped(batches):
-        h, doc, packed = (np.concatenate(x) for x in zip(*[(a, np.cumsum(b), c) for a, b, c in (_arrays(r[0], "<u4", "<i8", "<i8") for r in rows)], strict=True))
-        perm = np.argsort(h, kind="stable")
-        hs, ds = h[perm], doc[perm]
-        first = np.flatnonzero(np.concatenate([[True], hs[1:] != hs[:-1]]))
-        several = np.minimum.reduceat(ds, first) != np.maximum.reduceat(ds, first)
-        keep = perm[np.repeat(several, np.diff(np.append(first, len(hs))))]
-        for a in range(0, len(keep), 50_000):
-            part = keep[a : a + 50_000]
-            yield pa.RecordBatch.from_arrays([pa.array(doc[part], pa.int64()), pa.array(packed[part], pa.int64()), pa.array(np.full(len(part), bucket, np.int32))], ["doc_id", "packed", "bucket"])
-
-
-def _cut_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+
+    def rows_of(doc: np.ndarray, packed: np.ndarray, bucket: np.ndarray) -> Iterator[pa.RecordBatch]:
+        for a in range(0, len(doc), FREE):
+            cut = slice(a, a + FREE)
+            yield pa.RecordBatch.from_arrays([pa.array(doc[cut], pa.int64()), pa.array(packed[cut], pa.int64()), pa.array(bucket[cut], pa.int32())], ["doc_id", "packed", "bucket"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for bucket, rows in _grouped(batches, buckets):
+            if bucket >= buckets:
+                for (blob,) in rows:
+                    own, doc, packed = _arrays(blob, "<i4", "<i8", "<i8")
+                    yield from rows_of(np.cumsum(doc), packed, own)
+                continue
+            h, doc, packed = (np.concatenate(x) for x in zip(*[(a, np.cumsum(b), c) for a, b, c in (_arrays(r[0], "<u4", "<i8", "<i8") for r in rows)], strict=True))
+            perm = np.argsort(h, kind="stable")
+            hs, ds = h[perm], doc[perm]
+            first = np.flatnonzero(np.concatenate([[True], hs[1:] != hs[:-1]]))
+            several = np.minimum.reduceat(ds, first) != np.maximum.reduceat(ds, first)
+            keep = perm[np.repeat(several, np.diff(np.append(first, len(hs))))]
+            keep = keep[packed[keep] >= 0]
+            yield from rows_of(doc[keep], packed[keep], np.full(len(keep), bucket, np.int32))
+
+    return run
+
+
+def _whole_run(packed: np.ndarray) -> np.ndarray:
+    start, count, _, tag = _unpack(packed)
+    return start << 28 | (count + LENGTH - 1) << 16 | tag
+
+
+def _cut_runs(buckets: int):
+    return lambda batches: _cut(batches, buckets)
+
+
+def _cut(batches: Iterator[pa.RecordBatch], buckets: int) -> Iterator[pa.RecordBatch]:
     """The bytes of the wanted runs, packed by bucket."""
     held, size = [], 0
 
@@ -210,7 +250,20 @@ def _cut_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held.clear()
         ids, heads, bodies = [], [], []
         press = zstandard.ZstdCompressor(level=1)
-        for b, part in _by_bucket(bucket):
+        numbers: dict[bytes, int] = {}
+        kind = np.fromiter((numbers.setdefault(p, len(numbers)) for p in pieces), np.int64, len(pieces))
+        least = np.full(len(numbers), NO_ID)
+        np.minimum.at(least, kind, doc)
+        settled = doc > least[kind]
+        done = np.flatnonzero(settled)
+        for k in range(0, len(done), FREE):
+            part = done[k : k + FREE]
+            ids.append(buckets + int((doc[part[0]] + k) % buckets))
+            heads.append(_columns(np.diff(doc[part], prepend=0), _whole_run(packed[part])))
+            bodies.append(b"")
+        at = np.flatnonzero(~settled)
+        for b, part in _by_bucket(bucket[at]):
+            part = at[part]
             ids.append(b)
             heads.append(_columns(np.diff(doc[part], prepend=0), packed[part]))
             bodies.append(press.compress(b"".join([pieces[i] for i in part.tolist()])))
@@ -290,26 +343,35 @@ def _seen_strings(doc: np.ndarray, count: np.ndarray, pieces: list[bytes], todo:
     return todo[run[at[first]]], begin[at[first]], begin[last]
 
 
-def _settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _settle(buckets: int):
     """Removed intervals of each document, bucket by bucket."""
-    for _, rows in _grouped(batches):
-        docs, heads, pieces = [], [], []
-        for head, body in rows:
-            d, p = _arrays(head, "<i8", "<i8")
-            docs.append(np.cumsum(d))
-            heads.append(p)
-            text, at = zstandard.ZstdDecompressor().decompress(body), 0
-            for n in ((p >> 22) & 63).tolist():
-                pieces.append(text[at : at + n + LENGTH - 1])
-                at += n + LENGTH - 1
-        doc, packed = np.concatenate(docs), np.concatenate(heads)
-        start, count, offset, tag = _unpack(packed)
-        run, low, high = repeated_runs(doc, count, offset, pieces)
-        for a in range(0, len(run), 50_000):
-            r = run[a : a + 50_000]
-            length = high[a : a + 50_000] - low[a : a + 50_000] + LENGTH
-            span = (start[r] + low[a : a + 50_000]) << 28 | length << 16 | tag[r]
-            yield pa.RecordBatch.from_arrays([pa.array(doc[r], pa.int64()), pa.array(span, pa.int64())], ["doc_id", "span"])
+
+    def rows_of(doc: np.ndarray, span: np.ndarray) -> Iterator[pa.RecordBatch]:
+        for a in range(0, len(doc), FREE):
+            yield pa.RecordBatch.from_arrays([pa.array(doc[a : a + FREE], pa.int64()), pa.array(span[a : a + FREE], pa.int64())], ["doc_id", "span"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for bucket, rows in _grouped(batches, buckets):
+            if bucket >= buckets:
+                for head, _ in rows:
+                    doc, span = _arrays(head, "<i8", "<i8")
+                    yield from rows_of(np.cumsum(doc), span)
+                continue
+            docs, heads, pieces = [], [], []
+            for head, body in rows:
+                d, p = _arrays(head, "<i8", "<i8")
+                docs.append(np.cumsum(d))
+                heads.append(p)
+                text, at = zstandard.ZstdDecompressor().decompress(body), 0
+                for n in ((p >> 22) & 63).tolist():
+                    pieces.append(text[at : at + n + LENGTH - 1])
+                    at += n + LENGTH - 1
+            doc, packed = np.concatenate(docs), np.concatenate(heads)
+            start, count, offset, tag = _unpack(packed)
+            r, low, high = repeated_runs(doc, count, offset, pieces)
+            yield from rows_of(doc[r], (start[r] + low) << 28 | (high - low + LENGTH) << 16 | tag[r])
+
+    return run
 
 
 def _remove(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -361,10 +423,10 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     # all readers take the same columns of the exchange and filter above it, so that it is written once
     fresh = marked.where(~F.col("copy")).select("key", "text", "doc_id", "row")
     found = fresh.mapInArrow(_find_anchors(buckets), "bucket int, blob binary")
-    shared = found.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_shared_anchors, "doc_id long, packed long, bucket int")
+    shared = found.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_shared_anchors(buckets), "doc_id long, packed long, bucket int")
     wanted = shared.groupBy(F.col("doc_id").alias("key")).agg(F.collect_list(F.struct("packed", "bucket")).alias("wanted"))
-    runs = fresh.join(wanted, "key").select("key", "text", "wanted", "doc_id", "row").mapInArrow(_cut_runs, "bucket int, head binary, body binary")
-    spans = runs.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_settle, "doc_id long, span long")
+    runs = fresh.join(wanted, "key").select("key", "text", "wanted", "doc_id", "row").mapInArrow(_cut_runs(buckets), "bucket int, head binary, body binary")
+    spans = runs.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(_settle(buckets), "doc_id long, span long")
     spans = spans.groupBy(F.col("doc_id").alias("key")).agg(F.collect_list("span").alias("spans"))
     joined = marked.join(spans, "key", "left").select("doc_id", "text", "spans", "copy", "row", "key")
     kind = base.schema["row"].dataType.simpleString()

@@ -42,7 +42,7 @@ PIECE, PACK = 1 << 19, 12 << 20
 #: Text per bucket, about, and suffixes ordered at once.
 BUCKET_BYTES, ORDERED = 4 << 20, 150_000
 #: Rows of a batch, and anchors of a blob that no bucket has to see.
-FREE = 50_000
+FREE, SALTS = 50_000, 32
 NO_ID = np.iinfo(np.int64).max
 
 _LOW = np.uint64((1 << 21) - 1)
@@ -414,7 +414,10 @@ def remove_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     print_ = [F.xxhash64("text").alias("t1"), F.crc32(F.col("text").cast("binary")).alias("t2"), F.octet_length("text").alias("t3")]
     prints = base.where(F.octet_length("text") >= LENGTH).select(mine.alias("doc_id"), *print_)
     first = prints.groupBy("t1", "t2", "t3").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")).where("first < last")
-    copies = prints.join(first, ["t1", "t2", "t3"]).where("doc_id > first").select("doc_id", "t1", "t2").distinct()
+    # a text of very many copies meets its first one in SALTS parts
+    first = first.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    prints = prints.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(SALTS)).cast("int"))
+    copies = prints.join(first, ["t1", "t2", "t3", "salt"]).where("doc_id > first").select("doc_id", "t1", "t2").distinct()
     copies = copies.groupBy("doc_id").agg(F.collect_set(F.struct("t1", "t2")).alias("copies"))
     dealt = base.withColumn("key", mine).repartition(parts, "key")
     own = F.struct(F.xxhash64("text").alias("t1"), F.crc32(F.col("text").cast("binary")).alias("t2"))

@@ -60,20 +60,26 @@ class LocalGraph:
         """All mappings of a pattern with edges; None if an intermediate outgrows ``limit``."""
         left = list(p.edges)
         out, bound = None, set()
+
+        def grown(e) -> int:
+            """Rows after joining an open edge to what is there."""
+            tag, end = (e.src, "src") if e.src in bound else (e.dst, "dst")
+            return int(out[tag].map(self.pairs(e.label, e.both)[end].value_counts()).fillna(0).sum())
+
         while left:
             closing = [e for e in left if e.src in bound and e.dst in bound]
-            e = (closing or [x for x in left if not bound or x.src in bound or x.dst in bound])[0]
-            left.remove(e)
-            df = self.pairs(e.label, e.both).rename(columns={"src": e.src, "dst": e.dst})
             if out is None:
-                out = df
+                e = min(left, key=lambda x: len(self.edges[x.label]))
+            elif closing:
+                e = closing[0]
             else:
-                on = [t for t in (e.src, e.dst) if t in bound]
-                if len(on) == 1:
-                    grown = int(out[on[0]].map(df[on[0]].value_counts()).fillna(0).sum())
-                    if grown > limit:
-                        return None
-                out = out.merge(df, on=on)
+                size, k = min((grown(x), i) for i, x in enumerate(left) if x.src in bound or x.dst in bound)
+                if size > limit:
+                    return None
+                e = left[k]
+            left.remove(e)
+            df = self.pairs(e.label, e.both).rename(columns={"src": e.src, "dst": e.dst})
+            out = df if out is None else out.merge(df, on=[t for t in (e.src, e.dst) if t in bound])
             fresh = {e.src, e.dst} - bound
             bound |= {e.src, e.dst}
             if p.semantics == "injective":
@@ -83,9 +89,27 @@ class LocalGraph:
                             out = out[out[a] != out[b]]
         return out
 
+    def _wedge(self, p: Pattern) -> int:
+        """Two edges at one vertex, by the products of its degrees less the mappings with equal ends."""
+        x, y = p.edges
+        middle = next(t for t in (x.src, x.dst) if t in (y.src, y.dst))
+        sides = []
+        for e in (x, y):
+            near, far = ("src", "dst") if e.src == middle else ("dst", "src")
+            sides.append(self.pairs(e.label, e.both).rename(columns={near: "m", far: "n"})[["m", "n"]])
+        a, b = (side.groupby("m").size() for side in sides)
+        ends = [t for t in p.tags if t != middle]
+        total = int((a * b).sum())  # vertices without one of the two give no product
+        if p.semantics == "injective" and p.labels[ends[0]] == p.labels[ends[1]]:
+            total -= len(sides[0].merge(sides[1], on=["m", "n"]))
+        return total
+
     def count(self, p: Pattern) -> int | None:
         if not p.edges:
             return self.vertex_counts[p.vertices[0][1]]
+        loops = any(p.labels[e.src] == p.labels[e.dst] for e in p.edges)
+        if len(p.edges) == 2 and len(p.vertices) == 3 and not loops:
+            return self._wedge(p)
         m = self.mappings(p)
         return None if m is None else len(m)
 

@@ -12,10 +12,10 @@ where one ball is a step larger), so stars on shared points give the same compon
 member. Nothing is capped: buckets up to ``CROWD`` are paired, all others take the exact way of the points.
 
 A 64-bit fingerprint is too coarse for a similarity of 0.8: copies that alike differ by five to fifteen bits, and so do
-some strangers. ``similar_groups`` therefore adds a wide fingerprint of 512 bits (eight remixed lanes) whose agreement
-tells 0.8 reliably, and a second source of candidates beside the pivot tables: 12-word runs chosen by least hash in
-every 48 (any two texts with a long common run share one). Each document meets two representatives per run, never all
-others, and every candidate is verified on the wide fingerprints.
+some strangers. In ``similar_groups`` it gives first candidates only. The others share a hash among the first fifth of
+their shingle sets in one common order, which any two sets of that Jaccard similarity do. Members of such a key meet
+representatives. Every candidate is verified by the Jaccard similarity of the sets, after bounds by size and by a sketch of counts
+that never exclude a similar pair.
 
 Defined cases: a null or wordless text has fingerprint zero and is linked like any other; a text of fewer words than
 a shingle is one shingle; repeated rows share their fingerprint and component; a null id never becomes a component id
@@ -24,9 +24,10 @@ unless the component has no other.
 
 from __future__ import annotations
 
+import math
 import random
 from collections.abc import Iterator
-from itertools import combinations, repeat
+from itertools import combinations, groupby, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -35,15 +36,21 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from patternengine.llm.common import cut, slices, table, texts_of
+from patternengine.llm.common import cut, slices, table, texts_of, width
 from patternengine.llm.components import components
 
 BITS, SEED = 64, 42
-LANES, RUN_WORDS, STRETCH = 8, 12, 48
+LANES = 8
 #: Fingerprints in a bucket that are still paired off.
 CROWD = 48
 #: References inside each block, and over all bits.
 IN_BLOCK, WIDE = 10, 8
+#: Cells of a sketch of a shingle set, and the count at which a cell is full.
+CELLS, FULL = 64, 65535
+#: Documents looked at for frequent shingles, in how many of them a shingle is frequent, and most of them noted.
+LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
+#: Keys in a bucket, about; rows that are broadcast.
+BUCKET_KEYS, FEW = 2_000_000, 200_000
 
 
 def shingle_hashes(text: bytes, n: int) -> np.ndarray:
@@ -86,21 +93,6 @@ def wide_fingerprint(text: bytes, n: int) -> list[int]:
     return np.packbits(2 * _ones(lanes) > len(h), bitorder="little").view(np.int64).tolist()
 
 
-def common_runs(text: bytes) -> list[int]:
-    """Hashes of the 12-word runs that are least within a stretch of 48 runs (fewer in short texts)."""
-    words = text.lower().split()
-    if len(words) < RUN_WORDS:
-        return [int(np.uint64(xxhash.xxh64_intdigest(b" ".join(words), 7)).astype(np.int64))]
-    h = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
-    g = np.zeros(len(h) - RUN_WORDS + 1, np.uint64)
-    for k in range(RUN_WORDS):
-        g = g * np.uint64(0xD6E8FEB86659FD93) + h[k : k + len(g)]
-    g = (g ^ (g >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-    stretch = min(STRETCH, max(1, len(g) // 4))
-    least = np.lib.stride_tricks.sliding_window_view(g, stretch).min(axis=1)
-    return np.unique(least.astype(np.int64)).tolist()
-
-
 def with_fingerprint(docs: DataFrame, text: str, n: int, out: str = "fp", drop: tuple[str, ...] = ()) -> DataFrame:
     kept = [f for f in docs.schema.fields if f.name not in (*drop, out)]
     names = [f.name for f in kept]
@@ -181,46 +173,194 @@ def near_duplicates(docs: DataFrame, doc_id: str, text: str, shingle: int, radiu
     return prints.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
+def shingle_set(text: bytes, n: int) -> np.ndarray:
+    """The distinct shingle hashes, ascending; a text without words has the one hash zero."""
+    h = np.unique(shingle_hashes(text, n))
+    return h if len(h) else np.zeros(1, np.uint64)
+
+
+def _node(h: np.ndarray) -> int:
+    return _signed(xxhash.xxh3_64_intdigest(h.tobytes()))
+
+
+def need(n: int, similarity: float) -> int:
+    """Least overlap of a set of ``n`` with any set of that Jaccard similarity."""
+    return max(1, math.ceil(similarity * n - 1e-9))
+
+
+def prefix(h: np.ndarray, often: np.ndarray, similarity: float) -> np.ndarray:
+    """The first hashes of a set in an order that all sets share (those of ``often`` last): two similar sets share one."""
+    at = np.minimum(np.searchsorted(often, h), max(0, len(often) - 1))
+    last = often[at] == h if len(often) else np.zeros(len(h), bool)
+    return h[np.argsort(last, kind="stable")][: len(h) - need(len(h), similarity) + 1]
+
+
+def _frequent(docs: DataFrame, shingle: int) -> np.ndarray:
+    """Shingles found often in some ``LOOKED_AT`` documents; only the order of prefixes depends on them, no result does."""
+    some = max(1, docs.count() // LOOKED_AT)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, "text"):
+            for t in texts_of(batch, "text"):
+                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t, shingle).view(np.int64))], ["h"])
+
+    seen = docs.where(F.pmod(F.xxhash64("text", "doc_id"), F.lit(some)) == 0).select("text").mapInArrow(run, "h long")
+    rows = seen.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= OFTEN).orderBy(F.desc("n"), "h").limit(MOST_OFTEN).collect()
+    return np.sort(np.array([r["h"] for r in rows], np.int64).view(np.uint64))
+
+
 def _profile(docs: DataFrame, shingle: int) -> DataFrame:
-    """(doc_id, w0..w7, runs) of (doc_id, text)."""
-    schema = T.StructType([docs.schema["doc_id"], *[T.StructField(f"w{k}", T.LongType()) for k in range(LANES)], T.StructField("runs", T.ArrayType(T.LongType()))])
+    """(i, t, node, n, w0, sketch) of (i, t, text); ``node`` stands for the set of shingles, of ``n`` hashes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
-            texts = texts_of(batch, "text")
-            lanes = np.array([wide_fingerprint(t, shingle) for t in texts], np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(lanes[:, k]) for k in range(LANES)], pa.array([common_runs(t) for t in texts], pa.list_(pa.int64()))], names=schema.names)
+            node, n, w0, sketch = [], [], [], []
+            for t in texts_of(batch, "text"):
+                all_ = shingle_hashes(t, shingle)
+                h = np.unique(all_) if len(all_) else np.zeros(1, np.uint64)
+                node.append(_node(h))
+                n.append(len(h))
+                w0.append(int(np.packbits(2 * _ones(all_[:, None]) > len(all_), bitorder="little").view(np.int64)[0]))
+                sketch.append(np.minimum(np.bincount((h & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS), FULL).astype("<u2").tobytes())
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(node, pa.int64()), pa.array(n, pa.int64()), pa.array(w0, pa.int64()), pa.array(sketch, pa.binary())], names=["i", "t", "node", "n", "w0", "sketch"])
+
+    return docs.mapInArrow(run, "i long, t long, node long, n long, w0 long, sketch binary")
+
+
+def _packed(sets: dict[int, np.ndarray], buckets: int) -> pa.RecordBatch:
+    """One row for each bucket of keys: the nodes, how many keys each has there, and the keys."""
+    nodes = np.fromiter(sets, np.int64, len(sets))
+    keys = np.concatenate(list(sets.values()))
+    owner = np.repeat(np.arange(len(sets)), [len(k) for k in sets.values()])
+    bucket = (keys % np.uint64(buckets)).astype(np.int64)
+    order = np.argsort(bucket, kind="stable")
+    keys, owner, bucket = keys[order], owner[order], bucket[order]
+    cuts = [0, *(np.flatnonzero(np.diff(bucket)) + 1).tolist(), len(bucket)]
+    rows = []
+    for a, b in zip(cuts, cuts[1:], strict=False):
+        first = np.flatnonzero(np.diff(owner[a:b], prepend=-1))
+        times = np.diff(np.append(first, b - a)).astype("<u4")
+        rows.append((int(bucket[a]), nodes[owner[a:b][first]].tobytes(), times.tobytes(), keys[a:b].tobytes()))
+    return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*rows, strict=True), (pa.int32(), pa.binary(), pa.binary(), pa.binary()), strict=True)], names=["bucket", "nodes", "times", "keys"])
+
+
+def _shared(docs: DataFrame, total: int, shingle: int, similarity: float, often) -> DataFrame:
+    """(key, node) of the prefix keys that several nodes have; ``total`` is the number of shingles."""
+    parts = width(docs)
+    buckets = max(parts, int(total * (1 - similarity)) // BUCKET_KEYS + 1)
+
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sets, held = {}, 0
+        for batch in slices(batches, "text"):
+            for t in texts_of(batch, "text"):
+                h = shingle_set(t, shingle)
+                if (node := _node(h)) not in sets:
+                    sets[node] = prefix(h, often.value, similarity)
+                    held += len(sets[node])
+            if held > BUCKET_KEYS:
+                yield _packed(sets, buckets)
+                sets, held = {}, 0
+        if sets:
+            yield _packed(sets, buckets)
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = (row for batch in batches for row in zip(*[c.to_pylist() for c in batch.columns], strict=True))
+        for _, group in groupby(rows, key=lambda r: r[0]):
+            packs = [(np.repeat(np.frombuffer(n, np.int64), np.frombuffer(m, "<u4")), np.frombuffer(k, np.int64)) for _, n, m, k in group]
+            node, key = (np.concatenate(x) for x in zip(*packs, strict=True))
+            order = np.lexsort((node, key))
+            node, key = node[order], key[order]
+            fresh = np.concatenate([[True], (np.diff(key) != 0) | (np.diff(node) != 0)])
+            node, key = node[fresh], key[fresh]
+            follows = np.diff(key) == 0
+            several = np.append(follows, False) | np.insert(follows, 0, False)
+            node, key = node[several], key[several]
+            for a in range(0, len(key), 100_000):
+                yield pa.RecordBatch.from_arrays([pa.array(key[a : a + 100_000]), pa.array(node[a : a + 100_000])], ["key", "node"])
+
+    packed = docs.select("text").mapInArrow(pack, "bucket int, nodes binary, times binary, keys binary")
+    return packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, "key long, node long")
+
+
+def _may_be(similarity: float):
+    """Keeps pairs whose overlap can suffice: hashes fall into cells, and each cell shares at most its lesser count."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            a, b = (np.frombuffer(b"".join(batch.column(k).to_pylist()), "<u2").reshape(-1, CELLS).astype(np.int64) for k in (4, 5))
+            size = np.asarray(batch.column(2)) + np.asarray(batch.column(3))
+            # a full cell may hold any number
+            most = np.minimum(np.where(a == FULL, 1 << 40, a), np.where(b == FULL, 1 << 40, b)).sum(axis=1)
+            yield batch.filter(pa.array(most * (1 + similarity) >= similarity * size - 1e-6)).select([0, 1])
+
+    return run
+
 
-    return docs.mapInArrow(run, schema)
+def _alike(similarity: float, shingle: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, a = None, None
+        for batch in batches:
+            u, v = [], []
+            for x, y, p, q in zip(*[batch.column(k).to_pylist() for k in range(4)], strict=True):
+                if y != last:
+                    last, a = y, shingle_set(q.encode(), shingle)
+                b = shingle_set(p.encode(), shingle)
+                shared = len(np.intersect1d(a, b, assume_unique=True))
+                if shared >= similarity * (len(a) + len(b) - shared) - 1e-9:
+                    u.append(x)
+                    v.append(y)
+            yield pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64())], ["u", "v"])
+
+    return run
+
+
+def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """The pairs (u, v) of nodes whose sets of shingles have at least that Jaccard similarity, by the texts themselves."""
+    mine = classes.select(F.col("node").alias("u"), F.col("n").alias("nu"), F.col("sketch").alias("su"))
+    other = classes.select(F.col("node").alias("v"), F.col("n").alias("nv"), F.col("sketch").alias("sv"))
+    sized = pairs.join(mine, "u").join(other, "v").where(F.least("nu", "nv") >= F.greatest("nu", "nv") * F.lit(similarity) - 1e-6)
+    left = cut(sized.select("u", "v", "nu", "nv", "su", "sv").mapInArrow(_may_be(similarity), "u long, v long"))
+    nodes = left.select(F.col("u").alias("node")).union(left.select("v")).distinct()
+    wanted = cut(classes.select("node", "i", "t").join(nodes, "node"))
+    wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
+    texts = base.join(wanted, ["i", "t"]).select("node", F.coalesce("text", F.lit("")).alias("text")).dropDuplicates(["node"])
+    a, b = (texts.select(F.col("node").alias(x), F.col("text").alias(f"t{x}")) for x in "uv")
+    return cut(left.join(a, "u").join(b, "v").select("u", "v", "tu", "tv").mapInArrow(_alike(similarity, shingle), "u long, v long"))
+
+
+def _met(shared: DataFrame, turn: int) -> DataFrame:
+    """Each member of a key with its least node and with one picked by a hash of the turn."""
+    spread = F.struct(F.xxhash64("node", "key", F.lit(turn)).alias("h"), F.col("node").alias("node"))
+    chosen = shared.groupBy("key").agg(F.min("node").alias("m1"), F.min(spread)["node"].alias("m2"))
+    return shared.join(chosen, "key").select(F.col("node").alias("a"), F.explode(F.array("m1", "m2")).alias("b"))
+
+
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return pairs.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
 
 
 def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
-    """Documents whose wide fingerprints agree in at least ``similarity`` of their bits, linked into groups.
+    """Texts whose shingle sets have at least that Jaccard similarity, linked into groups.
 
-    Returns (doc_id, group_id) for the least document of each distinct profile, and the profiles (doc_id, least).
+    Returns (i, t) of the row that stays of each group, and (i, t) of all rows; see ``_keyed``.
     """
-    base = docs.select(F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1)).alias("doc_id"), docs[text].alias("text"))
-    lanes = [f"w{k}" for k in range(LANES)]
+    base = _keyed(docs, doc_id, text).select("_i", "_t", F.col(text).alias("text")).toDF("i", "t", "text")
+    often = docs.sparkSession.sparkContext.broadcast(_frequent(docs.select(docs[doc_id].alias("doc_id"), docs[text].alias("text")), shingle))
     profiles = cut(_profile(base, shingle))
-    classes = cut(profiles.groupBy(*lanes).agg(F.min("doc_id").alias("id"), F.first("runs").alias("runs")))
-    prints = classes.select("id", *lanes)
-    pairs = links(prints.select(F.col("w0").alias("fp")).distinct(), 2)
-    left, right = (prints.select(F.col("w0").alias(n), F.col("id").alias(i)) for n, i in (("u", "a"), ("v", "b")))
-    near = pairs.join(left, "u").join(right, "v").select("a", "b")
-    same = prints.groupBy("w0").agg(F.min("id").alias("b"), F.max("id").alias("top")).where("b < top")
-    near = near.unionByName(prints.join(same.select("w0", "b"), "w0").select(F.col("id").alias("a"), "b"))
-    runs = classes.select("id", F.explode("runs").alias("run"))
-    spread = F.struct(F.xxhash64("id", "run").alias("h"), F.col("id").alias("id"))
-    chosen = runs.groupBy("run").agg(F.min("id").alias("m1"), F.min(spread)["id"].alias("m2"), F.max("id").alias("top")).where("m1 < top")
-    met = runs.join(chosen.select("run", "m1", "m2"), "run").select(F.col("id").alias("a"), F.explode(F.array("m1", "m2")).alias("b"))
-    candidates = near.unionByName(met).where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
-    mine = prints.select(F.col("id").alias("u"), *lanes)
-    other = prints.select(F.col("id").alias("v"), *[F.col(x).alias(f"o{x}") for x in lanes])
-    apart = sum((distance(F.col(x), F.col(f"o{x}")) for x in lanes[1:]), distance(F.col("w0"), F.col("ow0")))
-    edges = candidates.join(mine, "u").join(other, "v").where(apart <= int((1 - similarity) * LANES * BITS)).select("u", "v")
-    roots = components(edges).withColumnRenamed("node", "id")
-    groups = prints.select("id").join(roots, "id", "left").select(F.col("id").alias("doc_id"), F.coalesce("root", "id").alias("group_id"))
-    return groups, profiles
+    classes = cut(profiles.groupBy("node").agg(F.min(F.struct("i", "t")).alias("r"), *[F.first(c).alias(c) for c in ("n", "w0", "sketch")]).select("node", "r.i", "r.t", "n", "w0", "sketch"))
+    stands = classes.groupBy("w0").agg(F.min("node").alias("b"))
+    left, right = (stands.select(F.col("w0").alias(n), F.col("b").alias(i)) for n, i in (("u", "a"), ("v", "b")))
+    near = links(stands.select(F.col("w0").alias("fp")), 2).join(left, "u").join(right, "v").select("a", "b")
+    near = near.unionByName(classes.join(stands, "w0").select(F.col("node").alias("a"), "b"))
+    total = classes.agg(F.sum("n")).first()[0] or 0
+    shared = cut(_shared(base, total, shingle, similarity, often))
+    edges = verified(_ordered(near.unionByName(_met(shared, 0))), classes, base, shingle, similarity)
+    roots = components(edges)
+    rooted = classes.select("node", "i", "t").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    kept = rooted.groupBy("root").agg(F.min(F.struct("i", "t")).alias("r")).select("r.i", "r.t")
+    return kept, profiles.select("i", "t")
 
 
 def hex16(fp: str = "fp") -> Column:
@@ -232,13 +372,17 @@ def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", hex16().alias("fingerprint"), "component_id")
 
 
+def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
+    """``docs`` with the key of a row: its id (null ids last) and a hash of its text."""
+    return docs.withColumn("_i", F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1))).withColumn("_t", F.lit(0).cast("long"))
+
+
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One row of each group of similar documents stays: the one of the least id. Columns are unchanged."""
-    groups, profiles = similar_groups(docs, "doc_id", "text")
-    kept = groups.where("doc_id = group_id").select(F.col("doc_id").alias("_id"))
-    often = profiles.groupBy("doc_id").agg(F.count(F.lit(1)).alias("_n")).select(F.col("doc_id").alias("_id"), "_n")
-    kept = cut(kept.join(often, "_id"))
-    keyed = docs.withColumn("_id", F.coalesce(F.col("doc_id").cast("long"), F.lit((1 << 63) - 1)))
-    once = keyed.join(kept.where("_n = 1").select("_id"), "_id", "left_semi")
-    repeated = keyed.join(kept.where("_n > 1").select("_id"), "_id", "left_semi").dropDuplicates(["_id"])
+    kept, rows = similar_groups(docs, "doc_id", "text")
+    often = rows.groupBy("i", "t").agg(F.count(F.lit(1)).alias("_n"))
+    kept = cut(kept.join(often, ["i", "t"]).select(F.col("i").alias("_i"), F.col("t").alias("_t"), "_n"))
+    keyed = _keyed(docs, "doc_id", "text")
+    once = keyed.join(kept.where("_n = 1"), ["_i", "_t"], "left_semi")
+    repeated = keyed.join(kept.where("_n > 1"), ["_i", "_t"], "left_semi").dropDuplicates(["_i", "_t"])
     return once.unionByName(repeated).select(*docs.columns)

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import random
 import zlib
 from collections import Counter
 
@@ -12,6 +13,7 @@ import xxhash
 
 from patternengine.llm import attention_lm, byte_bpe, chat, deep_shallow, dom_model, licences, lm_scoring, quality, sharding, simhash, suffix_dedup, winnowing
 from patternengine.llm.components import components
+from tests.llm.conftest import text
 
 SPACE = re.compile(r"[\x20\x09-\x0D]+")
 
@@ -132,6 +134,36 @@ def test_near_duplicate_stage(spark, docs, no_docs):
     assert simhash.stage(spark, no_docs, "").count() == 0
 
 
+def jaccard_components(texts, similarity=0.8):
+    """Least index of each text's component, by the Jaccard similarity of all pairs of five-word shingle sets."""
+    sets = []
+    for t in texts:
+        w = t.lower().split()
+        sets.append({" ".join(w[k : k + 5]) for k in range(max(1, len(w) - 4))})
+    pairs = [(i, j) for i, a in enumerate(sets) for j, b in enumerate(sets[:i]) if len(a & b) >= similarity * len(a | b)]
+    root = list(range(len(texts)))
+    for _ in pairs:
+        for i, j in pairs:
+            root[i] = root[j] = min(root[i], root[j])
+    return root
+
+
+def _edited(words, at, word):
+    return " ".join(word if k in at else w for k, w in enumerate(words))
+
+
+def test_stage_verifies_jaccard(spark):
+    rng = random.Random(21)
+    texts = []
+    for k in range(12):
+        words = text(rng, 240).split()
+        texts += [" ".join(words), _edited(words, {20 * j + 10 for j in range(4 + k % 6)}, f"edit{k}")]
+    want = jaccard_components(texts)
+    assert want[1] == 0 and sum(r == i for i, r in enumerate(want)) > 14  # both kinds: alike, and alike in bits only
+    got = simhash.stage(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "").collect()
+    assert sorted(r["doc_id"] for r in got) == [i for i, r in enumerate(want) if i == r]
+
+
 # --- repeated strings ----------------------------------------------------------------------------------------------
 
 

@@ -14,8 +14,9 @@ member. Nothing is capped: buckets up to ``CROWD`` are paired, all others take t
 A 64-bit fingerprint is too coarse for a similarity of 0.8: copies that alike differ by five to fifteen bits, and so do
 some strangers. In ``similar_groups`` it gives first candidates only. The others share a hash among the first fifth of
 their shingle sets in one common order, which any two sets of that Jaccard similarity do. Members of such a key meet
-representatives. Every candidate is verified by the Jaccard similarity of the sets, after bounds by size and by a sketch of counts
-that never exclude a similar pair.
+representatives first; where several components still share a key, all pairs across components are compared at the
+end. Every candidate is verified by the Jaccard similarity of the sets, after bounds by size and by a sketch of counts
+that never exclude a similar pair. No pair is left out; frequent shingles come last in the order, so few texts share them.
 
 Defined cases: a null or wordless text has fingerprint zero and is linked like any other; a text of fewer words than
 a shingle is one shingle; repeated rows share their fingerprint and component; a null id never becomes a component id
@@ -49,6 +50,8 @@ IN_BLOCK, WIDE = 10, 8
 CELLS, FULL = 64, 65535
 #: Documents looked at for frequent shingles, in how many of them a shingle is frequent, and most of them noted.
 LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
+#: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part.
+TURNS, EASY, PART = 4, 8, 2000
 #: Keys in a bucket, about; rows that are broadcast.
 BUCKET_KEYS, FEW = 2_000_000, 200_000
 
@@ -341,6 +344,22 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
 
 
+def _crossing(shared: DataFrame, roots: DataFrame) -> DataFrame:
+    """Members of the keys on which several components still meet, with their component and the size of the key."""
+    named = shared.join(roots.withColumnRenamed("root", "c"), "node", "left").withColumn("c", F.coalesce("c", "node"))
+    open_ = named.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high"), F.count(F.lit(1)).alias("many")).where("low < high").select("key", "many")
+    return cut(named.join(open_, "key").select("key", "node", "c", "many"))
+
+
+def _across(rest: DataFrame, similarity: float) -> DataFrame:
+    """All pairs of a key from different components and of fitting sizes; members of a large key are dealt in parts."""
+    parts = F.ceil(F.col("many") / F.lit(PART)).cast("int")
+    mine = rest.withColumn("s", F.pmod(F.xxhash64("node"), parts).cast("int"))
+    other = rest.select("key", F.col("node").alias("b"), F.col("c").alias("d"), F.col("n").alias("m"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("s"))
+    fits = F.least("n", "m") >= F.greatest("n", "m") * F.lit(similarity) - 1e-6
+    return mine.join(other, ["key", "s"]).where((F.col("node") < F.col("b")) & (F.col("c") != F.col("d")) & fits).select(F.col("node").alias("a"), "b")
+
+
 def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
     """Texts whose shingle sets have at least that Jaccard similarity, linked into groups.
 
@@ -358,6 +377,18 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
     shared = cut(_shared(base, total, shingle, similarity, often))
     edges = verified(_ordered(near.unionByName(_met(shared, 0))), classes, base, shingle, similarity)
     roots = components(edges)
+    # what stars left apart: further stars while whole keys would be too many pairs, then every pair across components
+    rest = _crossing(shared, roots)
+    for turn in range(1, TURNS):
+        x = rest.groupBy("key").agg(F.max("many").alias("many")).agg(F.sum(F.col("many") * (F.col("many") - 1) / 2).alias("pairs"), F.sum("many").alias("rows")).first()
+        if (x["pairs"] or 0) <= EASY * (x["rows"] or 0):
+            break
+        edges = edges.unionByName(verified(_ordered(_met(rest.select("key", "node"), turn)), classes, base, shingle, similarity))
+        roots = components(edges)
+        rest = _crossing(rest.select("key", "node"), roots)
+    if not rest.isEmpty():
+        edges = edges.unionByName(verified(_ordered(_across(rest.join(classes.select("node", "n"), "node"), similarity)), classes, base, shingle, similarity))
+        roots = components(edges)
     rooted = classes.select("node", "i", "t").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     kept = rooted.groupBy("root").agg(F.min(F.struct("i", "t")).alias("r")).select("r.i", "r.t")
     return kept, profiles.select("i", "t")

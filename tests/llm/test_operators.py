@@ -164,6 +164,23 @@ def test_stage_verifies_jaccard(spark):
     assert sorted(r["doc_id"] for r in got) == [i for i, r in enumerate(want) if i == r]
 
 
+@pytest.mark.parametrize(("often", "easy"), [(5, 8), (10**9, 8), (10**9, 0)])
+def test_stage_finds_copies_behind_unlike_texts(spark, monkeypatch, often, easy):
+    monkeypatch.setattr(simhash, "OFTEN", often)
+    monkeypatch.setattr(simhash, "EASY", easy)
+    monkeypatch.setattr(simhash, "PART", 50)
+    rng = random.Random(22)
+    shared = text(rng, 100).split()
+    unlike = [" ".join(shared) + " " + text(rng, 200) for _ in range(150)]
+    copies = [" ".join(shared), _edited(shared, {50}, "edited"), _edited(shared, {30, 70}, "other"), *(text(rng, 4 + k) for k in range(5))]
+    copies.append(copies[-1] + " end")
+    texts = unlike + copies
+    want = jaccard_components(texts)
+    got = simhash.stage(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "").collect()
+    assert sorted(r["doc_id"] for r in got) == [i for i, r in enumerate(want) if i == r]
+    assert 151 not in {r["doc_id"] for r in got}
+
+
 # --- repeated strings ----------------------------------------------------------------------------------------------
 
 

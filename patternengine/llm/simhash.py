@@ -20,7 +20,8 @@ that never exclude a similar pair. No pair is left out; frequent shingles come l
 
 Defined cases: a null or wordless text has fingerprint zero and is linked like any other; a text of fewer words than
 a shingle is one shingle; repeated rows share their fingerprint and component; a null id never becomes a component id
-unless the component has no other.
+unless the component has no other. The stage tells rows apart by id and text, so rows without an id, or of one id and
+several texts, stay unless they are like another row.
 """
 
 from __future__ import annotations
@@ -405,7 +406,7 @@ def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
     """``docs`` with the key of a row: its id (null ids last) and a hash of its text."""
-    return docs.withColumn("_i", F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1))).withColumn("_t", F.lit(0).cast("long"))
+    return docs.withColumn("_i", F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1))).withColumn("_t", F.xxhash64(docs[text]))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -181,6 +181,14 @@ def test_stage_finds_copies_behind_unlike_texts(spark, monkeypatch, often, easy)
     assert 151 not in {r["doc_id"] for r in got}
 
 
+def test_stage_keeps_unlike_rows_without_own_id(spark):
+    rng = random.Random(23)
+    a, b, c, d = (text(rng, 80) for _ in range(4))
+    rows = [(1, a), (None, a), (None, b), (None, c), (None, c), (7, d), (7, b + " x"), (7, a)]
+    got = simhash.stage(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    same([tuple(r) for r in got], [(1, a), (None, c), (7, d), (7, b + " x")])
+
+
 # --- repeated strings ----------------------------------------------------------------------------------------------
 
 

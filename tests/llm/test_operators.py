@@ -8,6 +8,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 
@@ -502,6 +503,16 @@ def test_lm_scoring(docs, odd_docs, no_docs, monkeypatch):
     assert lm_scoring.score_documents(no_docs).count() == 0
 
 
+def test_every_token_is_a_target_of_a_window():
+    rng = random.Random(5)
+    texts = ["", "one", text(rng, 31), text(rng, 500)]
+    batch = pa.RecordBatch.from_pydict({"block": [0] * 4, "doc_id": [1, 2, 3, 4], "held_out": [False] * 4, "text": texts})
+    rows = [r for b in lm_scoring._gather(byte_bpe.default_path(), byte_bpe.default_pattern(), 1)([batch]) for r in b.to_pylist()]
+    windows = [lm_scoring._unzip(r["blob"], *["<u4"] * (attention_lm.WINDOW + 2))[-1] for r in rows if r["kind"] == lm_scoring.WINDOWS]
+    pairs = [lm_scoring._unzip(r["blob"], "<i8", "<i8")[1] for r in rows if r["kind"] == lm_scoring.PAIRS]
+    assert sum(int(n.sum()) - len(n) for n in windows) == sum(int(n.sum()) for n in pairs) > 1000
+
+
 def test_lm_learns(spark, monkeypatch):
     import random
 

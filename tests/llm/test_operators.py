@@ -503,6 +503,14 @@ def test_lm_scoring(docs, odd_docs, no_docs, monkeypatch):
     assert lm_scoring.score_documents(no_docs).count() == 0
 
 
+@pytest.mark.parametrize("size", [500, 60_000, 110_000])
+def test_buckets_do_not_depend_on_the_vocabulary(size):
+    token = np.arange(size)
+    keys = np.sort(np.arange(size) % attention_lm.BUCKETS * size + token)
+    lex = attention_lm.lexicon(keys, np.ones(size, np.int64), size)
+    assert lex.within.shape == (attention_lm.BUCKETS, size + attention_lm.CLASSES)
+
+
 def test_every_token_is_a_target_of_a_window():
     rng = random.Random(5)
     texts = ["", "one", text(rng, 31), text(rng, 500)]

@@ -1,6 +1,7 @@
 """Licence scans with a trained paragraph classifier, in SQL functions only.
 
-A paragraph (a line with words) is a candidate if it has a cue word, as every licence notice has; others are unknown.
+A line is a candidate if it has a cue word. So are paragraphs of several lines, for notices that are wrapped, and lines
+with other marks, where the classifier accepts them; others are unknown.
 Candidates become sparse 1- to 3-gram features around telling words, hashed to ``DIMENSIONS`` places, and a multinomial logistic regression gives one probability per licence family and one for the unknown
 class. Temperature and acceptance level are calibrated on held-out paragraphs; an accepted family is confirmed when
 the paragraph covers enough of the word trigrams of one of the family's templates.
@@ -174,24 +175,48 @@ def classify(paragraph: Column) -> Column:
 
 
 def scan(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), text: str = "text") -> DataFrame:
-    """Columns ``keep`` plus ``found``: an array of (line, family, probability, coverage, confirmed) for candidates."""
-    lines = F.transform(F.split(F.coalesce(docs[text], F.lit("")), "\n"), lambda x, i: F.struct(i.alias("line"), x.alias("text")))
-    cued = F.filter(lines, lambda x: x["text"].rlike(f"(?i){CUE}"))
-    staged = docs.select(*[docs[k] for k in keep], cued.alias("_cued"))
+    """Columns ``keep`` plus ``found``: an array of (line, last, family, probability, coverage, confirmed) for candidates.
+
+    Candidates are lines with a cue word. Paragraphs of several lines, and lines that have another mark only, are
+    candidates too if they are accepted and none of their lines is confirmed for the same family. Without a cue word they
+    must be confirmed, as the other marks are words of common texts.
+    """
+    lines = F.split(F.coalesce(docs[text], F.lit("")), "\n")
+    staged = docs.select(*[docs[k] for k in keep], lines.alias("_lines"))
+    cued = F.filter(F.transform("_lines", lambda x, i: F.struct(i.alias("line"), i.alias("last"), x.alias("text"))), lambda x: x["text"].rlike(f"(?i){CUE}"))
+    full = lambda i: F.coalesce(F.length(F.trim(F.regexp_replace(F.get("_lines", i), r"\s", " "))) > 0, F.lit(False))
+    every = F.sequence(F.lit(0), F.size("_lines") - 1)
+    starts = F.filter(every, lambda i: full(i) & ((i == 0) | ~full(i - 1)))
+    ends = F.filter(every, lambda i: full(i) & ((i == F.size("_lines") - 1) | ~full(i + 1)))
+    whole = F.transform(F.arrays_zip(starts.alias("a"), ends.alias("b")), lambda x: F.struct(x["a"].alias("line"), x["b"].alias("last"), F.concat_ws("\n", F.slice("_lines", x["a"] + 1, x["b"] - x["a"] + 1)).alias("text")))
+    several = F.filter(whole, lambda x: (x["line"] < x["last"]) & x["text"].rlike(f"(?i){MARK}"))
+    marked = F.filter(F.transform("_lines", lambda x, i: F.struct(i.alias("line"), i.alias("last"), x.alias("text"))), lambda x: x["text"].rlike(f"(?i){MARK}") & ~x["text"].rlike(f"(?i){CUE}"))
 
     def one(x: Column) -> Column:
         return let(
             classify(x["text"]),
-            lambda c: F.struct(x["line"].alias("line"), c["family"].alias("family"), c["probability"].alias("probability"), c["coverage"].alias("coverage"), ((c["family"] != "unknown") & (c["coverage"] >= CONFIRMS)).alias("confirmed")),
+            lambda c: F.struct(x["line"].alias("line"), x["last"].alias("last"), x["text"].rlike(f"(?i){CUE}").alias("cue"), c["family"].alias("family"), c["probability"].alias("probability"), c["coverage"].alias("coverage"), ((c["family"] != "unknown") & (c["coverage"] >= CONFIRMS)).alias("confirmed")),
         )
 
-    return staged.select(*keep, F.transform("_cued", one).alias("found"))
+    def entry(x: Column) -> Column:
+        return F.struct(*[x[c].alias(c) for c in ("line", "last", "family", "probability", "coverage", "confirmed")])
+
+    def own(x: Column, y: Column) -> Column:
+        return y["confirmed"] & (y["family"] == x["family"]) & y["line"].between(x["line"], x["last"])
+
+    staged = staged.select(*keep, F.transform(cued, one).alias("_cued"), F.transform(F.concat(several, marked), one).alias("_more"))
+    accepted = F.filter("_more", lambda x: (x["confirmed"] | (x["cue"] & (x["family"] != "unknown"))) & ~F.exists("_cued", lambda y: own(x, y)))
+    return staged.select(*keep, F.concat(F.transform("_cued", entry), F.transform(accepted, entry)).alias("found"))
 
 
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licences of a document: the confirmed ones, and accepted ones of other families outside confirmed paragraphs."""
     found = scan(table(spark, sf_dir, "documents"))
-    sure = F.filter("found", lambda x: x["confirmed"])
-    staged = found.select("doc_id", F.size("found").cast("long").alias("n_candidates"), sure.alias("sure"))
+    # a line of a wrapped notice says less than its paragraph, if that covers more of a template
+    inside = lambda x, y: y["confirmed"] & x["line"].between(y["line"], y["last"]) & (x["line"] == x["last"]) & (y["line"] < y["last"]) & (y["coverage"] > x["coverage"])
+    best = found.select("doc_id", "found", F.filter("found", lambda x: ~F.exists("found", lambda y: inside(x, y))).alias("best"))
+    sure = F.filter("best", lambda x: x["confirmed"] | ((x["family"] != "unknown") & ~F.exists("best", lambda y: y["confirmed"] & (y["family"] == x["family"]))))
+    staged = best.select("doc_id", F.size("found").cast("long").alias("n_candidates"), sure.alias("sure"))
     families = F.array_sort(F.array_distinct(F.transform("sure", lambda x: x["family"])))
     return staged.select(
         "doc_id", "n_candidates", F.size("sure").cast("long").alias("n_licences"),

@@ -324,6 +324,14 @@ def test_licences(spark, no_docs):
     assert licences.scan(no_docs).count() == 0
 
 
+def test_licences_wrapped_or_unconfirmed(spark, tmp_path):
+    gpl = "This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation"
+    texts = {gpl: "gpl", "Available under CC BY 4.0.": "cc-by", "Licensed under the GPL, version 3": "gpl", f"stone river\n\n{gpl}\n \nbird house": "gpl", "a walk by the river\nby night mit der bahn": "none"}
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r["doc_id"]: r["families"] for r in licences.op4(spark, str(tmp_path)).collect()}
+    assert got == dict(enumerate(texts.values()))
+
+
 def test_licence_classifier_held_out():
     import random
 

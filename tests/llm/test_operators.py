@@ -448,46 +448,72 @@ def test_chat(spark, monkeypatch, part):
 # --- language model ------------------------------------------------------------------------------------------------
 
 
-def test_gradient_and_windows():
+def test_gradient():
     rng = np.random.default_rng(0)
     m = {k: v.astype(np.float64) for k, v in attention_lm.start().items()}
-    slots, target = rng.integers(0, 50, (2, attention_lm.WINDOW)), rng.integers(0, attention_lm.CLASSES, (2, attention_lm.WINDOW))
+    embedded, target = rng.normal(0, 1, (2, attention_lm.WINDOW, attention_lm.WIDTH)), rng.integers(0, attention_lm.CLASSES, (2, attention_lm.WINDOW))
     weight = np.ones((2, attention_lm.WINDOW))
-    _, g = attention_lm.gradient(m, slots, target, weight)
-    for name, at in (("e", (int(slots[0, 3]), 2)), ("q", (1, 2)), ("k", (0, 3)), ("v", (2, 2)), ("u", (1, 4)), ("w", (3, 3)), ("b", (5,)), ("p", (4, 1))):
+    weight[1, 9:] = 0
+    _, g = attention_lm.gradient(m, embedded, target, weight)
+    for name, at in (("q", (1, 2)), ("k", (0, 3)), ("v", (2, 2)), ("u", (1, 4)), ("w", (3, 3)), ("b", (5,)), ("p", (4, 1))):
         old = m[name][at]
         ends = []
         for d in (1e-4, -1e-4):
             m[name][at] = old + d
-            ends.append(attention_lm.gradient(m, slots, target, weight)[0])
+            ends.append(attention_lm.gradient(m, embedded, target, weight)[0])
         m[name][at] = old
         assert abs((ends[0] - ends[1]) / 2e-4 - g[name][at]) < 2e-3 * max(1, abs(g[name][at])), name
 
 
-def test_each_token_is_scored_once():
+def made_lexicon(size):
+    rng = np.random.default_rng(1)
+    keys = np.unique(rng.integers(0, 2 * size, 300) * attention_lm.BUCKETS + rng.integers(0, attention_lm.BUCKETS, 300))
+    return attention_lm.lexicon(keys, rng.integers(1, 9, len(keys)), size)
+
+
+def plain_layer(m, lex, context):
+    """Probability of every token after a context, by plain loops."""
+    x = lex.embedding[context] + m["p"][: len(context)]
+    a = np.exp((x @ m["k"]) @ (x[-1] @ m["q"]) / attention_lm.WIDTH**0.5)
+    z = np.exp((a / a.sum()) @ (x @ m["v"]) @ m["u"] + x[-1] @ m["w"] + m["b"])
+    tokens = np.arange(2 * lex.size)
+    share = np.array([lex.share(np.array([context[-1], t]))[0] for t in tokens])
+    return z[lex.klass[tokens]] / z.sum() * share, z[lex.klass[tokens]] / z[: attention_lm.OF_ROLE].sum() * share
+
+
+def test_each_token_is_scored_once_by_a_distribution():
     rng = np.random.default_rng(1)
     size = 40
-    keys = np.unique(rng.integers(0, attention_lm.BUCKETS, 300) * size + rng.integers(0, size, 300))
-    lex = attention_lm.lexicon(keys, rng.integers(1, 9, len(keys)), size)
-    assert np.allclose((10.0 ** lex.within[:, lex.column]).sum(axis=1), [len(set(lex.klass))] * len(lex.within), rtol=1e-3)
+    lex = made_lexicon(size)
     m = attention_lm.tamed(attention_lm.start())
-    lengths = np.array([2, 33, 34, 90, 57])
-    ids = rng.integers(0, size, lengths.sum())
-    got, at = attention_lm.score(m, lex, ids, lengths, batch=2), 0
+    lengths = np.array([2, 17, 18, 46, 29])
+    tokens = rng.integers(0, 2 * size, lengths.sum())
+    seen = rng.integers(0, 5, len(tokens)).astype(float)
+    follows = np.floor(seen * rng.random(len(tokens)))
+    got, at = attention_lm.score(m, lex, tokens, lengths, follows, seen, batch=2), 0
     for n, total in zip(lengths, got, strict=True):
-        s, want = ids[at : at + n], 0.0
+        want = 0.0
         for j in range(1, n):
-            k = j - 1
+            k, i = j - 1, at + j
             first = 0 if k < attention_lm.WINDOW else ((k - attention_lm.WINDOW) // attention_lm.STRIDE + 1) * attention_lm.STRIDE
-            c = s[first:j]
-            x = m["e"][lex.slot[c]] + m["p"][: len(c)]
-            a = np.exp((x @ m["k"]) @ (x[-1] @ m["q"]) / attention_lm.WIDTH**0.5)
-            z = (a / a.sum()) @ (x @ m["v"]) @ m["u"] + x[-1] @ m["w"] + m["b"]
-            want += z[lex.klass[s[j]]] * math.log10(math.e) - math.log10(np.exp(z).sum()) + lex.within[attention_lm.bucket_of(s[j - 1 : j])[0], lex.column[s[j]]]
+            layer, starts = plain_layer(m, lex, tokens[at + first : i])
+            assert abs(layer.sum() - 1) < 1e-4 and abs(starts[:size].sum() - 1) < 1e-4
+            back = attention_lm.BACK * seen[i] ** 0.5 if seen[i] else 1.0
+            counted = starts[tokens[i]] if tokens[i] < size else 1.0
+            want += math.log10((follows[i] * counted + back * layer[tokens[i]]) / (seen[i] + back))
         assert abs(total - want) < 1e-3 * n
         at += n
 
 
+def test_prefixes_and_what_follows_them():
+    words = [[1, 2, 3], [1, 2], [1, 4], [5], [1, 2, 3, 9]]
+    ids, lengths = np.array([i for w in words for i in w], np.int32), np.array([len(w) for w in words])
+    nodes, node = lm_scoring.prefix_nodes(ids, lengths)
+    prefixes = [tuple(w[: k + 1]) for w in words for k in range(len(w))]
+    assert len(nodes) == len(set(prefixes))
+    assert all((node[a] == node[b]) == (prefixes[a] == prefixes[b]) for a in range(len(ids)) for b in range(len(ids)))
+
+
 def plain_base(rows):
     held = lambda i: i is not None and zlib.crc32(str(i).encode()) % 7 == 2
     counts, end = Counter(), b"\0end"
@@ -504,7 +530,6 @@ def plain_base(rows):
 
 def test_lm_scoring(docs, odd_docs, no_docs, monkeypatch):
     monkeypatch.setattr(lm_scoring, "BLOCK_BYTES", 8000)
-    monkeypatch.setattr(lm_scoring, "STEPS", 20)
     got = lm_scoring.score_documents(docs).collect()
     same([(r["doc_id"], r["held_out"], r["n_tokens"], r["n_known"], r["train_tokens"], round(r["base_score"], 6)) for r in got], plain_base(odd_docs))
     assert all(r["score"] < 0 for r in got)
@@ -513,28 +538,33 @@ def test_lm_scoring(docs, odd_docs, no_docs, monkeypatch):
 
 @pytest.mark.parametrize("size", [500, 60_000, 110_000])
 def test_buckets_do_not_depend_on_the_vocabulary(size):
-    token = np.arange(size)
-    keys = np.sort(np.arange(size) % attention_lm.BUCKETS * size + token)
-    lex = attention_lm.lexicon(keys, np.ones(size, np.int64), size)
-    assert lex.within.shape == (attention_lm.BUCKETS, size + attention_lm.CLASSES)
+    token = size + np.arange(size)
+    lex = attention_lm.lexicon(token * attention_lm.BUCKETS + token % attention_lm.BUCKETS, np.ones(size, np.int64), size)
+    assert lex.after.shape == (attention_lm.BUCKETS, size + attention_lm.OF_ROLE)
 
 
-def test_every_token_is_a_target_of_a_window():
+def test_every_token_is_counted_and_a_target_of_one_window():
     rng = random.Random(5)
-    texts = ["", "one", text(rng, 31), text(rng, 500)]
-    batch = pa.RecordBatch.from_pydict({"block": [0] * 4, "doc_id": [1, 2, 3, 4], "held_out": [False] * 4, "text": texts})
+    texts = ["", "one", text(rng, 31), text(rng, 500), None, ""]
+    n = len(texts)
+    batch = pa.RecordBatch.from_pydict({"block": [0] * n, "doc_id": [1, None, 3, 4, 5, 6], "held_out": [False] * n, "text": texts})
     rows = [r for b in lm_scoring._gather(byte_bpe.default_path(), byte_bpe.default_pattern(), 1)([batch]) for r in b.to_pylist()]
-    windows = [lm_scoring._unzip(r["blob"], *["<u4"] * (attention_lm.WINDOW + 2))[-1] for r in rows if r["kind"] == lm_scoring.WINDOWS]
-    pairs = [lm_scoring._unzip(r["blob"], "<i8", "<i8")[1] for r in rows if r["kind"] == lm_scoring.PAIRS]
-    assert sum(int(n.sum()) - len(n) for n in windows) == sum(int(n.sum()) for n in pairs) > 1000
-
-
-def test_lm_learns(spark, monkeypatch):
+    [state], [pairs] = ([r for r in rows if r["kind"] == k] for k in (lm_scoring.STATE, lm_scoring.PAIRS))
+    end = lm_scoring._tokenizer(byte_bpe.default_path(), byte_bpe.default_pattern())[2]
+    parts = list(lm_scoring._parts([pa.RecordBatch.from_pydict({"blob": [state["blob"]]})], end))
+    targets = sum(int(x.sum()) - len(x) for _, x in parts)
+    first, many = zip(*[attention_lm.windows_of(x) for _, x in parts], strict=True)
+    assert targets == sum(int(x.sum()) for x in many) == int(lm_scoring._unzip(pairs["blob"], "<i8", "<i8")[1].sum()) > 1000
+    assert state["n"] == sum(map(len, first))
+    covered = sorted(i for f, k in zip(first[0], many[0], strict=True) for i in range(f, f + k))
+    assert len(covered) == len(set(covered))
+
+
+def test_lm_learns(spark):
     import random
 
     rng = random.Random(3)
     heads = ["red", "blue", "green", "white"]
     rows = [(i, " ".join(f"{(h := rng.choice(heads))} {h}stone {h}river" for _ in range(60))) for i in range(60)]
-    monkeypatch.setattr(lm_scoring, "STEPS", 120)
     got = lm_scoring.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).where("held_out").collect()
     assert sum(r["score"] for r in got) > sum(r["base_score"] for r in got)

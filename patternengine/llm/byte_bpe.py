@@ -298,7 +298,12 @@ def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The documents with their packed ids, id count and whether decoding gave the text back."""
-    coded = round_trip(docs, default_path(), default_pattern())
+    """The documents with their packed ids, id count and whether decoding gave the text back.
+
+    Columns that already have one of the three names are replaced.
+    """
+    kept = [c for c in docs.columns if c.lower() not in ("token_ids", "n_tokens", "round_trip")]
+    coded = round_trip(docs.select(F.struct(*[docs[c] for c in kept]).alias("row")).select("row", "row.text"), default_path(), default_pattern())
     same = F.col("decoded") == F.encode(F.coalesce("text", F.lit("")), "UTF-8")
-    return coded.select(*docs.columns, "token_ids", n_tokens().alias("n_tokens"), same.alias("round_trip"))
+    coded = coded.select("row", "token_ids", n_tokens().alias("n_tokens"), same.alias("round_trip"))
+    return coded.select("row.*", "token_ids", "n_tokens", "round_trip")

@@ -19,10 +19,13 @@ def _state(edges: DataFrame) -> tuple:
 
 
 def components(edges: DataFrame, limit: int = 60) -> DataFrame:
-    """(node, root) for every node of ``edges`` (u, v); root is the least node of the component."""
+    """(node, root) for every node of ``edges`` (u, v); root is the least node of the component. Raises if ``limit`` rounds are too few."""
     forest = cut(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
     state = _state(forest)
-    for _ in range(limit if state[0] else 0):
+    done = not state[0]
+    for _ in range(limit):
+        if done:
+            break
         both = forest.unionByName(forest.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
@@ -31,8 +34,8 @@ def components(edges: DataFrame, limit: int = 60) -> DataFrame:
         small = large.join(down, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         forest = cut(small.unionByName(down.select("u", F.col("m").alias("v"))).distinct())
         after = _state(forest)
-        if after == state:
-            break
-        state = after
+        done, state = after == state, after
+    if not done:
+        raise RuntimeError(f"components are not final after {limit} rounds")
     roots = forest.select(F.col("u").alias("node"), F.col("v").alias("root"))
     return roots.unionByName(forest.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())

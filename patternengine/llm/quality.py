@@ -186,6 +186,6 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str, policy: Policy = DEFAULT) -> DataFrame:
-    """The rows of ``docs`` that the policy keeps, unchanged."""
-    book = ledger(docs, keep=tuple(docs.columns))
-    return book.where(verdict(F.col("failed"), policy)).select(*docs.columns)
+    """The rows of ``docs`` that the policy keeps, unchanged, whatever their columns are called."""
+    whole = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), docs["text"].alias("text"))
+    return ledger(whole, keep=("row",)).where(verdict(F.col("failed"), policy)).select("row.*")

@@ -15,8 +15,10 @@ A 64-bit fingerprint is too coarse for a similarity of 0.8: copies that alike di
 some strangers. In ``similar_groups`` it gives first candidates only. The others share a hash among the first fifth of
 their shingle sets in one common order, which any two sets of that Jaccard similarity do. Members of such a key meet
 representatives first; where several components still share a key, all pairs across components are compared at the
-end. Every candidate is verified by the Jaccard similarity of the sets, after bounds by size and by a sketch of counts
-that never exclude a similar pair. No pair is left out; frequent shingles come last in the order, so few texts share them.
+end. Candidates are discarded by size and by the distance of ``LANES`` x 64 bits of fingerprint over the shingle set: at
+a similarity of 0.8 about 78 of 512 bits differ (97 at most for small sets, deviation 9), and ``LOOSE`` bits are allowed.
+Every survivor is verified by the Jaccard similarity of the sets. No key is capped; frequent shingles come last in the
+order, so few texts share them.
 
 Defined cases: a null or wordless text has fingerprint zero and is linked like any other; a text of fewer words than
 a shingle is one shingle; repeated rows share their fingerprint and component; a null id never becomes a component id
@@ -47,8 +49,8 @@ LANES = 8
 CROWD = 48
 #: References inside each block, and over all bits.
 IN_BLOCK, WIDE = 10, 8
-#: Cells of a sketch of a shingle set, and the count at which a cell is full.
-CELLS, FULL = 64, 65535
+#: Bits by which sets of so many shingles may differ before a candidate is discarded; smaller sets are all verified.
+LOOSE = ((64, 140), (12, 200))
 #: Documents looked at for frequent shingles, in how many of them a shingle is frequent, and most of them noted.
 LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
 #: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part.
@@ -86,15 +88,14 @@ def fingerprint(text: bytes, n: int) -> int:
     return int(np.packbits(2 * _ones(h[:, None]) > len(h), bitorder="little").view(np.int64)[0])
 
 
-def wide_fingerprint(text: bytes, n: int) -> list[int]:
-    """``LANES`` signed words; the first is the fingerprint, the others come from remixed hashes."""
-    h = shingle_hashes(text, n)
+def set_fingerprint(h: np.ndarray) -> np.ndarray:
+    """``LANES`` signed words of fingerprint over distinct hashes: the first from the hashes, the others from remixed ones."""
     lanes = np.empty((len(h), LANES), np.uint64)
     lanes[:, 0] = h
     for k in range(1, LANES):
         x = (h ^ (h >> np.uint64(29))) * np.uint64((0x9E3779B97F4A7C15 * (2 * k + 1)) % (1 << 64))
         lanes[:, k] = x ^ (x >> np.uint64(32))
-    return np.packbits(2 * _ones(lanes) > len(h), bitorder="little").view(np.int64).tolist()
+    return np.packbits(2 * _ones(lanes) > len(h), bitorder="little").view(np.int64)
 
 
 def with_fingerprint(docs: DataFrame, text: str, n: int, out: str = "fp", drop: tuple[str, ...] = ()) -> DataFrame:
@@ -214,21 +215,22 @@ def _frequent(docs: DataFrame, shingle: int) -> np.ndarray:
 
 
 def _profile(docs: DataFrame, shingle: int) -> DataFrame:
-    """(i, t, node, n, w0, sketch) of (i, t, text); ``node`` stands for the set of shingles, of ``n`` hashes."""
+    """(i, t, node, n, w0, lanes) of (i, t, text); ``node`` stands for the set of shingles, of ``n`` hashes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
-            node, n, w0, sketch = [], [], [], []
+            node, n, w0, lanes = [], [], [], []
             for t in texts_of(batch, "text"):
                 all_ = shingle_hashes(t, shingle)
                 h = np.unique(all_) if len(all_) else np.zeros(1, np.uint64)
                 node.append(_node(h))
                 n.append(len(h))
                 w0.append(int(np.packbits(2 * _ones(all_[:, None]) > len(all_), bitorder="little").view(np.int64)[0]))
-                sketch.append(np.minimum(np.bincount((h & np.uint64(CELLS - 1)).astype(np.int64), minlength=CELLS), FULL).astype("<u2").tobytes())
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(node, pa.int64()), pa.array(n, pa.int64()), pa.array(w0, pa.int64()), pa.array(sketch, pa.binary())], names=["i", "t", "node", "n", "w0", "sketch"])
+                lanes.append(set_fingerprint(h))
+            wide = pa.FixedSizeListArray.from_arrays(pa.array(np.concatenate(lanes) if lanes else np.zeros(0, np.int64)), LANES).cast(pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(node, pa.int64()), pa.array(n, pa.int64()), pa.array(w0, pa.int64()), wide], names=["i", "t", "node", "n", "w0", "lanes"])
 
-    return docs.mapInArrow(run, "i long, t long, node long, n long, w0 long, sketch binary")
+    return docs.mapInArrow(run, "i long, t long, node long, n long, w0 long, lanes array<long>")
 
 
 def _packed(sets: dict[int, np.ndarray], buckets: int) -> pa.RecordBatch:
@@ -286,20 +288,14 @@ def _shared(docs: DataFrame, total: int, shingle: int, similarity: float, often)
     return packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, "key long, node long")
 
 
-def _may_be(similarity: float):
-    """Keeps pairs whose overlap can suffice: hashes fall into cells, and each cell shares at most its lesser count."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            a, b = (np.frombuffer(b"".join(batch.column(k).to_pylist()), "<u2").reshape(-1, CELLS).astype(np.int64) for k in (4, 5))
-            size = np.asarray(batch.column(2)) + np.asarray(batch.column(3))
-            # a full cell may hold any number
-            most = np.minimum(np.where(a == FULL, 1 << 40, a), np.where(b == FULL, 1 << 40, b)).sum(axis=1)
-            yield batch.filter(pa.array(most * (1 + similarity) >= similarity * size - 1e-6)).select([0, 1])
-
-    return run
+def _may_be(similarity: float) -> Column:
+    """Whether the sizes (nu, nv) and the wide fingerprints (lu, lv) of a pair leave room for the similarity."""
+    apart = sum((F.bit_count(F.get("lu", F.lit(k)).bitwiseXOR(F.get("lv", F.lit(k)))) for k in range(LANES)), F.lit(0))
+    least = F.least("nu", "nv")
+    allowed = F.lit(LANES * BITS)
+    for n, bits in reversed(LOOSE):
+        allowed = F.when(least >= n, bits).otherwise(allowed)
+    return (least >= F.greatest("nu", "nv") * F.lit(similarity) - 1e-6) & (apart <= allowed)
 
 
 def _alike(similarity: float, shingle: int):
@@ -322,10 +318,9 @@ def _alike(similarity: float, shingle: int):
 
 def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float) -> DataFrame:
     """The pairs (u, v) of nodes whose sets of shingles have at least that Jaccard similarity, by the texts themselves."""
-    mine = classes.select(F.col("node").alias("u"), F.col("n").alias("nu"), F.col("sketch").alias("su"))
-    other = classes.select(F.col("node").alias("v"), F.col("n").alias("nv"), F.col("sketch").alias("sv"))
-    sized = pairs.join(mine, "u").join(other, "v").where(F.least("nu", "nv") >= F.greatest("nu", "nv") * F.lit(similarity) - 1e-6)
-    left = cut(sized.select("u", "v", "nu", "nv", "su", "sv").mapInArrow(_may_be(similarity), "u long, v long"))
+    mine = classes.select(F.col("node").alias("u"), F.col("n").alias("nu"), F.col("lanes").alias("lu"))
+    other = classes.select(F.col("node").alias("v"), F.col("n").alias("nv"), F.col("lanes").alias("lv"))
+    left = cut(pairs.join(mine, "u").join(other, "v").where(_may_be(similarity)).select("u", "v"))
     nodes = left.select(F.col("u").alias("node")).union(left.select("v")).distinct()
     wanted = cut(classes.select("node", "i", "t").join(nodes, "node"))
     wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
@@ -366,10 +361,10 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
 
     Returns (i, t) of the row that stays of each group, and (i, t) of all rows; see ``_keyed``.
     """
-    base = _keyed(docs, doc_id, text).select("_i", "_t", F.col(text).alias("text")).toDF("i", "t", "text")
+    base = _keyed(docs, doc_id, text).select("i", "t", "text")
     often = docs.sparkSession.sparkContext.broadcast(_frequent(docs.select(docs[doc_id].alias("doc_id"), docs[text].alias("text")), shingle))
     profiles = cut(_profile(base, shingle))
-    classes = cut(profiles.groupBy("node").agg(F.min(F.struct("i", "t")).alias("r"), *[F.first(c).alias(c) for c in ("n", "w0", "sketch")]).select("node", "r.i", "r.t", "n", "w0", "sketch"))
+    classes = cut(profiles.groupBy("node").agg(F.min(F.struct("i", "t")).alias("r"), *[F.first(c).alias(c) for c in ("n", "w0", "lanes")]).select("node", "r.i", "r.t", "n", "w0", "lanes"))
     stands = classes.groupBy("w0").agg(F.min("node").alias("b"))
     left, right = (stands.select(F.col("w0").alias(n), F.col("b").alias(i)) for n, i in (("u", "a"), ("v", "b")))
     near = links(stands.select(F.col("w0").alias("fp")), 2).join(left, "u").join(right, "v").select("a", "b")
@@ -405,16 +400,17 @@ def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _keyed(docs: DataFrame, doc_id: str, text: str) -> DataFrame:
-    """``docs`` with the key of a row: its id (null ids last) and a hash of its text."""
-    return docs.withColumn("_i", F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1))).withColumn("_t", F.xxhash64(docs[text]))
+    """(i, t, text, row): the key of a row (its id, null ids last, and a hash of its text), its text, and all its columns."""
+    key = F.coalesce(docs[doc_id].cast("long"), F.lit((1 << 63) - 1)), F.xxhash64(docs[text])
+    return docs.select(key[0].alias("i"), key[1].alias("t"), docs[text].alias("text"), F.struct(*[docs[c] for c in docs.columns]).alias("row"))
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row of each group of similar documents stays: the one of the least id. Columns are unchanged."""
+    """One row of each group of similar documents stays: the one of the least id. Columns are unchanged, whatever their names."""
     kept, rows = similar_groups(docs, "doc_id", "text")
-    often = rows.groupBy("i", "t").agg(F.count(F.lit(1)).alias("_n"))
-    kept = cut(kept.join(often, ["i", "t"]).select(F.col("i").alias("_i"), F.col("t").alias("_t"), "_n"))
-    keyed = _keyed(docs, "doc_id", "text")
-    once = keyed.join(kept.where("_n = 1"), ["_i", "_t"], "left_semi")
-    repeated = keyed.join(kept.where("_n > 1"), ["_i", "_t"], "left_semi").dropDuplicates(["_i", "_t"])
-    return once.unionByName(repeated).select(*docs.columns)
+    often = rows.groupBy("i", "t").agg(F.count(F.lit(1)).alias("times"))
+    kept = cut(kept.join(often, ["i", "t"]))
+    keyed = _keyed(docs, "doc_id", "text").select("i", "t", "row")
+    once = keyed.join(kept.where("times = 1"), ["i", "t"], "left_semi")
+    repeated = keyed.join(kept.where("times > 1"), ["i", "t"], "left_semi").dropDuplicates(["i", "t"])
+    return once.unionByName(repeated).select("row.*")

@@ -182,6 +182,27 @@ def test_stage_finds_copies_behind_unlike_texts(spark, monkeypatch, often, easy)
     assert 151 not in {r["doc_id"] for r in got}
 
 
+def test_wide_fingerprints_leave_room_for_the_similarity():
+    """Sets of a Jaccard similarity of 0.8 differ by far fewer bits than are allowed, at every size."""
+    rng = np.random.default_rng(24)
+    for least, bits in simhash.LOOSE:
+        worst = 0
+        for n in (least, least + 1, 2 * least, 5 * least):
+            for _ in range(60):
+                total = int(n / 0.8)  # one set holds the other
+                h = rng.integers(0, 1 << 63, total).astype(np.uint64) * np.uint64(2)
+                a, b = simhash.set_fingerprint(h[:n]), simhash.set_fingerprint(h)
+                worst = max(worst, sum(((int(x) ^ int(y)) & (2**64 - 1)).bit_count() for x, y in zip(a, b, strict=True)))
+        assert worst < bits - 15
+
+
+def test_components_say_when_rounds_run_out(spark):
+    edges = spark.createDataFrame([(k, k + 1) for k in range(40)], "u long, v long")
+    with pytest.raises(RuntimeError):
+        components(edges, limit=1).count()
+    assert {r["root"] for r in components(edges).collect()} == {0}
+
+
 def test_stage_keeps_unlike_rows_without_own_id(spark):
     rng = random.Random(23)
     a, b, c, d = (text(rng, 80) for _ in range(4))

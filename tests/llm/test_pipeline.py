@@ -6,9 +6,9 @@ import numpy as np
 import pytest
 
 import corpus_pipeline
-from patternengine.llm import byte_bpe, quality, registry, simhash
+from patternengine.llm import byte_bpe, quality, registry
 from tests.llm.conftest import text
-from tests.llm.test_operators import plain_hits, plain_quality
+from tests.llm.test_operators import jaccard_components, plain_hits, plain_quality
 
 
 @pytest.fixture(scope="module")
@@ -35,12 +35,8 @@ def test_pipeline(spark, tables):
         capitals = sum(c.isupper() for c in t or "")
         if n >= 10 and 100 * rep <= 20 * n and 10 * symbols <= 3 * n and 2 * n <= chars <= 20 * n and 2 * capitals <= chars:
             kept.append((i, t))
-    wide = {i: simhash.wide_fingerprint(t.encode(), 5) for i, t in kept}
-    alive = []
-    for i, t in kept:
-        close = lambda a, b: sum(((x ^ y) & (2**64 - 1)).bit_count() for x, y in zip(wide[a], wide[b], strict=True)) <= 102
-        if not any(close(i, j) for j, _ in alive):
-            alive.append((i, t))
+    root = jaccard_components([t for _, t in kept])
+    alive = [row for k, row in enumerate(kept) if root[k] == k]
     assert {i for i, _ in kept} - {i for i, _ in alive} == {2, 3}
     seen, out = set(), []
     for i, t in alive:
@@ -74,6 +70,31 @@ def test_stages_keep_columns(spark, tables):
         assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars"]
 
 
+def test_stages_with_odd_rows_and_clashing_columns(spark, tables):
+    """Null ids, one id over several texts, and column names that stages use inside."""
+    rng = random.Random(12)
+    a, b, c, e = (text(rng, 80) + "." for _ in range(4))
+    names = ["_id", "_i", "i", "t", "row", "times", "n_words", "failed", "n_hit", "items", "hit_mask", "key", "spans", "kept", "token_ids", "decoded", "n_tokens", "round_trip", "_text", "_changed"]
+    rows = [(k, x, n, *[n * 100 + j for j in range(len(names))]) for n, (k, x) in enumerate([(None, a), (None, b), (None, a), (5, c), (5, e), (6, None), (None, None), (7, "")])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n long, " + ", ".join(f"`{n}` long" for n in names))
+    before = {r["n"]: r for r in docs.collect()}
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        docs = stage(spark, docs, tables[0])
+        last = k == len(corpus_pipeline.STAGES) - 1
+        own = {"token_ids", "n_tokens", "round_trip"} if last else set()
+        assert len(set(docs.columns)) == len(docs.columns) and set(docs.columns) == set(next(iter(before.values())).asDict())
+        got = {r["n"]: r for r in docs.collect()}
+        assert all(r[c] == before[n][c] for n, r in got.items() for c in docs.columns if c not in own)
+        assert {before[n]["text"] for n in got} == {a, b, c, e} and len(got) == (5 if k == 0 else 4)
+
+
+def test_pipeline_of_empty_tables(spark, tables, tmp_path):
+    for n in ("documents", "benchmark"):
+        spark.read.parquet(f"{tables[0]}/{n}.parquet").limit(0).write.parquet(f"{tmp_path}/{n}.parquet")
+    out = corpus_pipeline.run(spark, str(tmp_path))
+    assert out.count() == 0 and {"doc_id", "text", "token_ids", "n_tokens", "round_trip"} <= set(out.columns)
+
+
 def test_native_operators_run_no_python(spark):
     for n in ("op4_licence_classifier", "op7_label_propagation", "op10_quality_ledger"):
         plan = registry.QUERIES[n](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()

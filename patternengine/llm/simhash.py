@@ -14,9 +14,10 @@ member. Nothing is capped: buckets up to ``CROWD`` are paired, all others take t
 A 64-bit fingerprint is too coarse for a similarity of 0.8: copies that alike differ by five to fifteen bits, and so do
 some strangers. In ``similar_groups`` it gives first candidates only. The others share a hash among the first fifth of
 their shingle sets in one common order, which any two sets of that Jaccard similarity do. Members of such a key meet
-representatives first; where several components still share a key, all pairs across components are compared at the
-end. Candidates are discarded by size and by the distance of ``LANES`` x 64 bits of fingerprint over the shingle set: at
-a similarity of 0.8 about 78 of 512 bits differ (97 at most for small sets, deviation 9), and ``LOOSE`` bits are allowed.
+representatives first, one a node and round: after the first round those of their key with an equal byte of fingerprint,
+of which the nearest is taken. Where several components still share a key, the pairs across components whose sizes and
+fingerprints allow it are compared at the end. Candidates are discarded by size and by the distance of ``LANES`` x 64 bits of fingerprint over the shingle set: at
+a similarity of 0.8 about 78 of 512 bits differ (97 for small sets, deviation 9); ``LOOSE`` allows six deviations more.
 Every survivor is verified by the Jaccard similarity of the sets. No key is capped; frequent shingles come last in the
 order, so few texts share them.
 
@@ -50,11 +51,13 @@ CROWD = 48
 #: References inside each block, and over all bits.
 IN_BLOCK, WIDE = 10, 8
 #: Bits by which sets of so many shingles may differ before a candidate is discarded; smaller sets are all verified.
-LOOSE = ((64, 140), (12, 200))
+LOOSE = ((64, 130), (32, 138), (12, 152))
 #: Documents looked at for frequent shingles, in how many of them a shingle is frequent, and most of them noted.
 LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
 #: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part.
-TURNS, EASY, PART = 4, 8, 2000
+TURNS, EASY, PART = 9, 8, 10_000
+#: Texts of one side in a cell, about, and least number of cells a text goes to, where pairs are many.
+CELL, CELLS = 5000, 8
 #: Keys in a bucket, about; rows that are broadcast.
 BUCKET_KEYS, FEW = 2_000_000, 200_000
 
@@ -288,14 +291,17 @@ def _shared(docs: DataFrame, total: int, shingle: int, similarity: float, often)
     return packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, "key long, node long")
 
 
+def _apart(a: str, b: str) -> Column:
+    return sum((F.bit_count(F.get(a, F.lit(k)).bitwiseXOR(F.get(b, F.lit(k)))) for k in range(LANES)), F.lit(0))
+
+
 def _may_be(similarity: float) -> Column:
-    """Whether the sizes (nu, nv) and the wide fingerprints (lu, lv) of a pair leave room for the similarity."""
-    apart = sum((F.bit_count(F.get("lu", F.lit(k)).bitwiseXOR(F.get("lv", F.lit(k)))) for k in range(LANES)), F.lit(0))
+    """Whether the sizes (nu, nv) and wide fingerprints (lu, lv) of a pair leave room for the similarity."""
     least = F.least("nu", "nv")
     allowed = F.lit(LANES * BITS)
     for n, bits in reversed(LOOSE):
         allowed = F.when(least >= n, bits).otherwise(allowed)
-    return (least >= F.greatest("nu", "nv") * F.lit(similarity) - 1e-6) & (apart <= allowed)
+    return (least >= F.greatest("nu", "nv") * F.lit(similarity) - 1e-6) & (_apart("lu", "lv") <= allowed)
 
 
 def _alike(similarity: float, shingle: int):
@@ -325,15 +331,59 @@ def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int
     wanted = cut(classes.select("node", "i", "t").join(nodes, "node"))
     wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
     texts = base.join(wanted, ["i", "t"]).select("node", F.coalesce("text", F.lit("")).alias("text")).dropDuplicates(["node"])
+    size, many = nodes.count(), left.count()
+    sides = max(CELLS, -(-size // CELL))
+    if many > size * sides:
+        return cut(_in_cells(left, texts, sides, similarity, shingle))
     a, b = (texts.select(F.col("node").alias(x), F.col("text").alias(f"t{x}")) for x in "uv")
     return cut(left.join(a, "u").join(b, "v").select("u", "v", "tu", "tv").mapInArrow(_alike(similarity, shingle), "u long, v long"))
 
 
-def _met(shared: DataFrame, turn: int) -> DataFrame:
-    """Each member of a key with its least node and with one picked by a hash of the turn."""
-    spread = F.struct(F.xxhash64("node", "key", F.lit(turn)).alias("h"), F.col("node").alias("node"))
-    chosen = shared.groupBy("key").agg(F.min("node").alias("m1"), F.min(spread)["node"].alias("m2"))
-    return shared.join(chosen, "key").select(F.col("node").alias("a"), F.explode(F.array("m1", "m2")).alias("b"))
+def _in_cells(pairs: DataFrame, texts: DataFrame, sides: int, similarity: float, shingle: int) -> DataFrame:
+    """The verified pairs, where a text has many partners: it goes to ``sides`` cells by each side, not to every pair."""
+    group = lambda c: F.pmod(F.xxhash64(c), F.lit(sides)).cast("int")
+    none, every = F.lit(None).cast("string"), F.explode(F.sequence(F.lit(0), F.lit(sides - 1))).alias("k")
+    spread = texts.select("node", "text", group("node").alias("g"), every)
+    mine = spread.select((F.col("g") * sides + F.col("k")).alias("cell"), F.lit(0).alias("kind"), F.col("node").alias("u"), F.lit(0).cast("long").alias("v"), "text")
+    other = spread.select((F.col("k") * sides + F.col("g")).alias("cell"), F.lit(0).alias("kind"), F.col("node").alias("u"), F.lit(0).cast("long").alias("v"), "text")
+    asked = pairs.select((group("u") * sides + group("v")).alias("cell"), F.lit(1).alias("kind"), "u", "v", none.alias("text"))
+    rows = mine.unionByName(other).unionByName(asked).repartition(sides * sides, "cell").sortWithinPartitions("cell", "kind")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, sets = None, {}
+        for batch in batches:
+            found = []
+            for cell, kind, u, v, text in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                if cell != now:
+                    now, sets = cell, {}
+                if kind == 0:
+                    if u not in sets:
+                        sets[u] = frozenset(shingle_set(text.encode(), shingle).tolist())
+                    continue
+                a, b = sets[u], sets[v]
+                shared = len(a & b)
+                if shared >= similarity * (len(a) + len(b) - shared) - 1e-9:
+                    found.append((u, v))
+            yield pa.RecordBatch.from_arrays([pa.array([f[i] for f in found], pa.int64()) for i in (0, 1)], ["u", "v"])
+
+    return rows.mapInArrow(run, "u long, v long")
+
+
+def _met(shared: DataFrame) -> DataFrame:
+    """Each node with the least node that any of its keys has."""
+    chosen = shared.groupBy("key").agg(F.min("node").alias("m"))
+    return shared.join(chosen, "key").groupBy(F.col("node").alias("a")).agg(F.min("m").alias("b"))
+
+
+def _met_again(rest: DataFrame, turn: int) -> DataFrame:
+    """Each node with the nearest of its representatives in other components: those of its keys with its byte of the turn."""
+    byte = F.shiftrightunsigned(F.get("lanes", F.lit(turn % LANES)), 8 * (turn // LANES) % BITS).bitwiseAND(F.lit(255))
+    dealt = rest.withColumn("byte", byte)
+    member = F.struct("c", "node", "lanes")
+    ends = dealt.groupBy("key", "byte").agg(F.min(member).alias("low"), F.max(member).alias("high")).where("low.c < high.c")
+    met = dealt.join(ends, ["key", "byte"]).withColumn("other", F.when(F.col("low.c") != F.col("c"), F.col("low")).otherwise(F.col("high")))
+    met = met.select("node", "lanes", F.col("other.node").alias("b"), F.col("other.lanes").alias("lb"))
+    return met.groupBy(F.col("node").alias("a")).agg(F.min(F.struct(_apart("lanes", "lb").alias("apart"), "b"))["b"].alias("b"))
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
@@ -348,12 +398,12 @@ def _crossing(shared: DataFrame, roots: DataFrame) -> DataFrame:
 
 
 def _across(rest: DataFrame, similarity: float) -> DataFrame:
-    """All pairs of a key from different components and of fitting sizes; members of a large key are dealt in parts."""
+    """Pairs of a key from different components whose sizes and fingerprints allow it; a large key is dealt in parts."""
     parts = F.ceil(F.col("many") / F.lit(PART)).cast("int")
-    mine = rest.withColumn("s", F.pmod(F.xxhash64("node"), parts).cast("int"))
-    other = rest.select("key", F.col("node").alias("b"), F.col("c").alias("d"), F.col("n").alias("m"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("s"))
-    fits = F.least("n", "m") >= F.greatest("n", "m") * F.lit(similarity) - 1e-6
-    return mine.join(other, ["key", "s"]).where((F.col("node") < F.col("b")) & (F.col("c") != F.col("d")) & fits).select(F.col("node").alias("a"), "b")
+    mine = rest.select("key", F.col("node").alias("a"), "c", F.col("n").alias("nu"), F.col("lanes").alias("lu"), F.pmod(F.xxhash64("node"), parts).cast("int").alias("s"))
+    other = rest.select("key", F.col("node").alias("b"), F.col("c").alias("d"), F.col("n").alias("nv"), F.col("lanes").alias("lv"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("s"))
+    near = (mine["key"] == other["key"]) & (mine["s"] == other["s"]) & (F.col("a") < F.col("b")) & (F.col("c") != F.col("d")) & _may_be(similarity)
+    return mine.join(other, near).select("a", "b")
 
 
 def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
@@ -371,19 +421,19 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
     near = near.unionByName(classes.join(stands, "w0").select(F.col("node").alias("a"), "b"))
     total = classes.agg(F.sum("n")).first()[0] or 0
     shared = cut(_shared(base, total, shingle, similarity, often))
-    edges = verified(_ordered(near.unionByName(_met(shared, 0))), classes, base, shingle, similarity)
+    edges = verified(_ordered(near.unionByName(_met(shared))), classes, base, shingle, similarity)
     roots = components(edges)
     # what stars left apart: further stars while whole keys would be too many pairs, then every pair across components
-    rest = _crossing(shared, roots)
-    for turn in range(1, TURNS):
+    rest, looks = _crossing(shared, roots), classes.select("node", "n", "lanes")
+    for turn in range(TURNS):
         x = rest.groupBy("key").agg(F.max("many").alias("many")).agg(F.sum(F.col("many") * (F.col("many") - 1) / 2).alias("pairs"), F.sum("many").alias("rows")).first()
         if (x["pairs"] or 0) <= EASY * (x["rows"] or 0):
             break
-        edges = edges.unionByName(verified(_ordered(_met(rest.select("key", "node"), turn)), classes, base, shingle, similarity))
+        edges = edges.unionByName(verified(_ordered(_met_again(rest.join(looks, "node"), turn)), classes, base, shingle, similarity))
         roots = components(edges)
         rest = _crossing(rest.select("key", "node"), roots)
     if not rest.isEmpty():
-        edges = edges.unionByName(verified(_ordered(_across(rest.join(classes.select("node", "n"), "node"), similarity)), classes, base, shingle, similarity))
+        edges = edges.unionByName(verified(_ordered(_across(rest.join(looks, "node"), similarity)), classes, base, shingle, similarity))
         roots = components(edges)
     rooted = classes.select("node", "i", "t").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     kept = rooted.groupBy("root").agg(F.min(F.struct("i", "t")).alias("r")).select("r.i", "r.t")

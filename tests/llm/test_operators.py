@@ -165,8 +165,11 @@ def test_stage_verifies_jaccard(spark):
     assert sorted(r["doc_id"] for r in got) == [i for i, r in enumerate(want) if i == r]
 
 
-@pytest.mark.parametrize(("often", "easy"), [(5, 8), (10**9, 8), (10**9, 0)])
-def test_stage_finds_copies_behind_unlike_texts(spark, monkeypatch, often, easy):
+@pytest.mark.parametrize(("often", "easy", "cells"), [(5, 8, 8), (10**9, 0, 0)])
+def test_stage_finds_copies_behind_unlike_texts(spark, monkeypatch, often, easy, cells):
+    monkeypatch.setattr(simhash, "CELLS", cells)
+    monkeypatch.setattr(simhash, "CELL", 40 if not cells else 5000)
+    monkeypatch.setattr(simhash, "TURNS", 2)
     monkeypatch.setattr(simhash, "OFTEN", often)
     monkeypatch.setattr(simhash, "EASY", easy)
     monkeypatch.setattr(simhash, "PART", 50)
@@ -193,7 +196,7 @@ def test_wide_fingerprints_leave_room_for_the_similarity():
                 h = rng.integers(0, 1 << 63, total).astype(np.uint64) * np.uint64(2)
                 a, b = simhash.set_fingerprint(h[:n]), simhash.set_fingerprint(h)
                 worst = max(worst, sum(((int(x) ^ int(y)) & (2**64 - 1)).bit_count() for x, y in zip(a, b, strict=True)))
-        assert worst < bits - 15
+        assert worst < bits - 10
 
 
 def test_components_say_when_rounds_run_out(spark):

@@ -16,6 +16,7 @@ from patternengine.plans.estimate import edge_independence
 from patternengine.plans.flow import run_plan
 from patternengine.plans.planner import plan_given
 from patternengine.plans.sparsify import LocalGraph, local_graph
+from patternengine.session import Session
 from patternengine.plans.statistics_queries import ORACLES as STAT_ORACLES
 from patternengine.plans.statistics_queries import QUERIES as STAT_QUERIES
 from patternengine.sources.graphs import activity_graph, trade_graph
@@ -83,6 +84,11 @@ QUERIES["w10_join_plan"] = QUERIES["w10_match"]
 for _k, _o in (("w10_expand_only", "w10_match"), ("w10_join_plan", "w10_match")):
     ORACLES[_k] = ORACLES[_o]
 
+#: The default run: parse, statistics, catalogue, search and flow, with nothing fixed by hand.
+for _n in (*(f"w{k}" for k in range(1, 11)), "e3"):
+    QUERIES[f"{_n}_planned"] = lambda s, d, n=_n: Session(trade_graph(s, d)).submit(W.query_text(n)).then(lambda df: df.agg(F.count(F.lit(1)).alias("n"))).df
+    ORACLES[f"{_n}_planned"] = ORACLES[f"{_n}_count"]
+
 QUERIES |= STAT_QUERIES
 ORACLES |= STAT_ORACLES
 QUERIES |= relational.QUERIES

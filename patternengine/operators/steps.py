@@ -8,7 +8,8 @@ the work of a row by the least degree; ``arrow`` intersects sorted lists in Pyth
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import re
+from collections.abc import Callable, Iterator
 from functools import reduce
 
 import pyarrow as pa
@@ -158,22 +159,30 @@ def with_properties(g: PropertyGraph, p: Pattern, df: DataFrame, tags: tuple[str
     return df
 
 
+_LITERAL_OR_NAME = re.compile(r"'(?:[^'\\]|\\.|'')*'|\"(?:[^\"\\]|\\.)*\"|\b(\w+)\.(\w+)")
+
+
+def renamed(sql: str, tags: tuple[str, ...], name: Callable[[str, str], str]) -> str:
+    """A predicate with ``name(tag, property)`` in place of tag.property; string literals stay as they are."""
+    return _LITERAL_OR_NAME.sub(lambda m: name(m[1], m[2]) if m[1] in tags else m[0], sql)
+
+
 def apply_predicates(g: PropertyGraph, p: Pattern, df: DataFrame, new: list[str]) -> DataFrame:
     """Apply the predicates that became complete when ``new`` tags were bound."""
-    import re
-
     bound = set(df.columns) & set(p.tags)
     for pred in p.predicates:
         if set(pred.tags) <= bound and set(pred.tags) & set(new):
             names: dict[str, set[str]] = {}
-            for t, n in re.findall(r"\b(\w+)\.(\w+)", re.sub(r"'[^']*'", "", pred.sql)):
-                if t in pred.tags:
-                    names.setdefault(t, set()).add(n)
-            sql = re.sub(r"\b(\w+)\.(\w+)", lambda m: f"{m[1]}__{m[2]}" if m[1] in pred.tags else m[0], pred.sql)
+
+            def noted(t: str, n: str) -> str:
+                names.setdefault(t, set()).add(n)
+                return f"{t}__{n}"
+
+            sql = renamed(pred.sql, pred.tags, noted)
             keep = df.columns
             if len(pred.tags) == 1:  # a filter below the semi-join reaches the scan
                 t = pred.tags[0]
-                plain = re.sub(r"\b(\w+)\.(\w+)", lambda m: m[2] if m[1] == t else m[0], pred.sql)
+                plain = renamed(pred.sql, pred.tags, lambda _, n: n)
                 df = df.join(g.vertices[p.labels[t]].where(plain).select(F.col("id").alias(t)), t, "left_semi")
             else:
                 df = with_properties(g, p, df, pred.tags, names).where(sql).select(*keep)

@@ -7,7 +7,7 @@ coins are independent and a mapping uses distinct edges.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 from itertools import product
 
 import pandas as pd
@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from patternengine.model import GraphSchema, PropertyGraph
-from patternengine.pattern import Pattern
+from patternengine.pattern import Edge, Pattern
 
 
 def stratified_ratios(sizes: dict[str, int], budget: float, budget_rule: str = "closed_form") -> dict[str, float]:
@@ -113,11 +113,95 @@ class LocalGraph:
         m = self.mappings(p)
         return None if m is None else len(m)
 
+    def size(self, label: str, both: bool = False) -> int:
+        return len(self.pairs(label, both))
+
+    def mean_neighbours(self, small: Pattern, e: Edge, new: str) -> float | None:
+        """Mean over the mappings of ``small`` of its neighbours along ``e``, not scaled; None if they are too many."""
+        anchor = e.dst if e.src == new else e.src
+        degree = self.pairs(e.label, e.both).groupby("dst" if e.src == new else "src").size()
+        if not small.edges:
+            n = self.vertex_counts[small.vertices[0][1]]
+            return float(degree.sum()) / n if n else 0.0
+        m = self.mappings(small)
+        if m is None:
+            return None
+        return float(m[anchor].map(degree).fillna(0).mean()) if len(m) else 0.0
+
     def scale(self, p: Pattern) -> float:
-        f = 1.0
-        for e in p.edges:
-            f /= self.ratios[e.label]
-        return f
+        return _scale(self.ratios, p)
+
+
+def _scale(ratios: dict[str, float], p: Pattern) -> float:
+    f = 1.0
+    for e in p.edges:
+        f /= ratios[e.label]
+    return f
+
+
+@dataclass
+class SparkCounts:
+    """The same answers as ``LocalGraph`` for edge sets beyond the driver: every count is a Spark job, asked for once."""
+
+    graph: PropertyGraph
+    vertex_counts: dict[str, int]
+    ratios: dict[str, float]
+    _sizes: dict[tuple, int] = field(default_factory=dict)
+    _counts: dict[str, int] = field(default_factory=dict)
+
+    @property
+    def schema(self) -> GraphSchema:
+        return self.graph.schema
+
+    def size(self, label: str, both: bool = False) -> int:
+        if (label, both) not in self._sizes:
+            self._sizes[label, both] = self.graph.directed(label, "both" if both else "out").count()
+        return self._sizes[label, both]
+
+    def mappings(self, p: Pattern) -> DataFrame:
+        """Lazy mappings of a pattern with edges, expanded from its smallest edge along the smallest next one."""
+        from patternengine.plans.flow import run_plan
+        from patternengine.plans.planner import plan_given
+
+        by_size = sorted(p.edges, key=lambda e: self.size(e.label, e.both))
+        order = [by_size[0].src, by_size[0].dst]
+        while len(order) < len(p.tags):
+            e = next(x for x in by_size if (x.src in order) != (x.dst in order))
+            order.append(e.dst if e.src in order else e.src)
+        return run_plan(self.graph, plan_given(p.without_predicates(), order))
+
+    def count(self, p: Pattern) -> int:
+        if not p.edges:
+            return self.vertex_counts[p.vertices[0][1]]
+        code = p.code()
+        if code not in self._counts:
+            loops = any(p.labels[e.src] == p.labels[e.dst] for e in p.edges)
+            wedge = len(p.edges) == 2 and len(p.vertices) == 3 and not loops
+            self._counts[code] = self._wedge(p) if wedge else self.mappings(p).count()
+        return self._counts[code]
+
+    def _wedge(self, p: Pattern) -> int:
+        """By degrees, as for a local graph, so that no pair is listed."""
+        x, y = p.edges
+        middle = next(t for t in (x.src, x.dst) if t in (y.src, y.dst))
+        ways = [(e.label, "both" if e.both else "out" if e.src == middle else "in") for e in (x, y)]
+        a, b = (self.graph.degrees(*w).withColumnRenamed("deg", c) for w, c in zip(ways, "ab", strict=True))
+        total = a.join(b, "vid").agg(F.sum(F.col("a") * F.col("b"))).first()[0] or 0
+        ends = [t for t in p.tags if t != middle]
+        if p.semantics == "injective" and p.labels[ends[0]] == p.labels[ends[1]]:
+            total -= self.graph.directed(*ways[0]).join(self.graph.directed(*ways[1]), ["vid", "nbr"]).count()
+        return total
+
+    def mean_neighbours(self, small: Pattern, e: Edge, new: str) -> float:
+        anchor = e.dst if e.src == new else e.src
+        if not small.edges:
+            n = self.vertex_counts[small.vertices[0][1]]
+            return self.size(e.label, e.both) / n if n else 0.0
+        degrees = self.graph.degrees(e.label, "both" if e.both else "in" if e.src == new else "out").withColumnRenamed("vid", anchor)
+        return self.mappings(small).select(anchor).join(degrees, anchor, "left").agg(F.avg(F.coalesce("deg", F.lit(0)))).first()[0] or 0.0
+
+    def scale(self, p: Pattern) -> float:
+        return _scale(self.ratios, p)
 
 
 def sparsify(g: PropertyGraph, rate: float | None = None, scheme: str = "stratified", seed: int = 42, budget: float | None = None, ratios: dict[str, float] | None = None, budget_rule: str = "closed_form", sizes: dict[str, int] | None = None) -> tuple[dict[str, DataFrame], dict[str, float]]:
@@ -127,6 +211,8 @@ def sparsify(g: PropertyGraph, rate: float | None = None, scheme: str = "stratif
     if ratios is None:
         sizes = sizes or g.edge_counts()
         budget = budget if budget is not None else (1.0 if rate is None else rate) * sum(sizes.values())
+        if scheme not in ("stratified", "uniform"):
+            raise ValueError(scheme)
         ratios = stratified_ratios(sizes, budget, budget_rule) if scheme == "stratified" else uniform_ratios(sizes, budget / max(1, sum(sizes.values())))
     cells = 1 << 31
     kept = {}
@@ -136,29 +222,30 @@ def sparsify(g: PropertyGraph, rate: float | None = None, scheme: str = "stratif
     return kept, ratios
 
 
-#: Most edges that are gathered on the driver.
-MOST_EDGES = 2_000_000
+#: Most edges that are gathered on the driver: two numbers each, so 128 MB.
+MOST_EDGES = 8_000_000
 
 
-def gather(g: PropertyGraph, kept: dict[str, DataFrame], ratios: dict[str, float]) -> LocalGraph:
-    """The sparse graph on the driver; the budget bounds it, and the bound is checked before anything is moved."""
-    counts = PropertyGraph(g.spark, g.schema, g.vertices, kept).edge_counts()
+def gather(g: PropertyGraph, kept: dict[str, DataFrame], ratios: dict[str, float]) -> LocalGraph | SparkCounts:
+    """The sparse graph on the driver if it fits, which is checked before anything is moved; else counts by Spark jobs."""
+    sparse = PropertyGraph(g.spark, g.schema, g.vertices, kept)
+    counts = sparse.edge_counts()
     if sum(counts.values()) > MOST_EDGES:
-        raise ValueError(f"{sum(counts.values())} edges are too many for the driver; lower the rate")
+        return SparkCounts(sparse, g.vertex_counts(), ratios, {(k, False): n for k, n in counts.items()})
     return LocalGraph(g.schema, g.vertex_counts(), {k: df.toPandas() for k, df in kept.items()}, ratios)
 
 
-def local_graph(g: PropertyGraph, rate: float = 1.0, scheme: str = "stratified", seed: int = 42, budget_rule: str = "closed_form") -> LocalGraph:
-    kept, ratios = sparsify(g, rate, scheme, seed, budget_rule=budget_rule)
+def local_graph(g: PropertyGraph, rate: float = 1.0, scheme: str = "stratified", seed: int = 42, budget_rule: str = "closed_form", budget: float | None = None) -> LocalGraph | SparkCounts:
+    kept, ratios = sparsify(g, rate, scheme, seed, budget, budget_rule=budget_rule)
     return gather(g, kept, ratios)
 
 
 def save_sparse(kept: dict[str, DataFrame], path: str) -> None:
     for label, df in kept.items():
-        df.coalesce(1).write.mode("overwrite").parquet(f"{path}/{label}")
+        df.write.mode("overwrite").parquet(f"{path}/{label}")
 
 
-def load_sparse(g: PropertyGraph, path: str, ratios: dict[str, float]) -> LocalGraph:
+def load_sparse(g: PropertyGraph, path: str, ratios: dict[str, float]) -> LocalGraph | SparkCounts:
     return gather(g, {k: g.spark.read.parquet(f"{path}/{k}") for k in ratios}, ratios)
 
 

@@ -21,14 +21,20 @@ from patternengine.plans.planner import optimize
 from patternengine.plans.sparsify import LocalGraph, local_graph
 
 
+#: Edges that a session samples for its statistics unless it is given a rate.
+SAMPLE_EDGES = 500_000
+
+
 class PatternTimeout(Exception):
     """A query ran longer than it was given."""
 
 
 @dataclass
 class Options:
+    """``rate`` is the share of edges that statistics look at; by default as many edges as ``SAMPLE_EDGES``, or all."""
+
     level: int = 3
-    rate: float = 1.0
+    rate: float | None = None
     scheme: str = "stratified"
     budget_rule: str = "closed_form"
     alpha_join: float = ALPHA_JOIN
@@ -94,7 +100,7 @@ class Session:
     def local(self) -> LocalGraph:
         if self._local is None:
             o = self.options
-            self._local = local_graph(self.graph, o.rate, o.scheme, o.seed, o.budget_rule)
+            self._local = local_graph(self.graph, o.rate, o.scheme, o.seed, o.budget_rule, SAMPLE_EDGES if o.rate is None else None)
         return self._local
 
     @property

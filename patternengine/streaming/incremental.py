@@ -16,7 +16,13 @@ from patternengine.pattern import Pattern
 
 
 def delta_mappings(p: Pattern, old: dict[str, DataFrame], new: dict[str, DataFrame]) -> DataFrame:
-    """Mappings that use at least one new edge. ``new`` must not repeat ``old``."""
+    """Mappings that use at least one new edge. ``new`` must not repeat ``old``.
+
+    Predicates need vertex tables that a stream of edges lacks, and an edge of both directions could be new one way and
+    old the other, so patterns with either are refused.
+    """
+    if p.predicates or any(e.both for e in p.edges):
+        raise ValueError("a pattern over a stream has directed edges and no predicates")
     out = None
     for i, first in enumerate(p.edges):
         df, bound = None, []
@@ -36,7 +42,7 @@ def delta_mappings(p: Pattern, old: dict[str, DataFrame], new: dict[str, DataFra
             df = pairs if df is None else df.join(pairs, on)
             for t in {e.src, e.dst} - set(bound):
                 for b in bound:
-                    if p.labels[t] == p.labels[b]:
+                    if p.semantics == "injective" and p.labels[t] == p.labels[b]:
                         df = df.where(F.col(t) != F.col(b))
                 bound.append(t)
         df = df.select(*p.tags)

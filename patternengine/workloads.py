@@ -46,13 +46,15 @@ PREDICATED = {
 }
 
 
-def pattern(name: str, params: dict | None = None) -> Pattern:
+def query_text(name: str, params: dict | None = None) -> str:
     text = TEXT[name]
     if params:
-        text += "; " + PREDICATED[name].format(**params)
-    elif name in ALWAYS:
-        text += "; " + ALWAYS[name]
-    return parse_pattern(text)
+        return text + "; " + PREDICATED[name].format(**params)
+    return text + ("; " + ALWAYS[name] if name in ALWAYS else "")
+
+
+def pattern(name: str, params: dict | None = None) -> Pattern:
+    return parse_pattern(query_text(name, params))
 
 
 def draw_params(g: PropertyGraph, name: str, runs: int = 5, seed: int = 42) -> list[dict]:

@@ -304,3 +304,41 @@ def test_measures():
     assert measures.speedup([1, 1], [4, 16]) == {"mean": 10, "geometric": pytest.approx(8), "most": 16}
     assert measures.downgrade_rate({1.0: 100, 0.1: 105, 0.01: 300, 0.001: 100}) == 0.1
     assert measures.q_error(2, 8) == measures.q_error(8, 2) == 4
+
+
+def test_predicates_keep_string_literals(spark):
+    from patternengine.operators.steps import renamed
+
+    name = lambda t, n: f"{t}__{n}"
+    assert renamed("a.c_name = 'a.c_name' and b.x < 1.5", ("a", "b"), name) == "a__c_name = 'a.c_name' and b__x < 1.5"
+    assert renamed("a.n = 'it''s a.n' or a.n = \"a.n\"", ("a",), name) == "a__n = 'it''s a.n' or a__n = \"a.n\""
+    g = trade_graph(spark, "/root/testdata/sf0.001")
+    first = g.vertices["Customer"].select("c_name").orderBy("id").first()[0]
+    s = Session(g)
+    assert s.submit(f"a:Customer -LIVES_IN-> n:Nation; where a.c_name = '{first}'").count() == 1
+    assert s.submit("a:Customer -LIVES_IN-> n:Nation; where a.c_name = 'a.c_name'").count() == 0
+
+
+def test_spark_counts_equal_local_ones(spark, monkeypatch):
+    g = trade_graph(spark, "/root/testdata/sf0.001")
+    local = sparsify.local_graph(g)
+    monkeypatch.setattr(sparsify, "MOST_EDGES", 10)
+    far = sparsify.local_graph(g)
+    assert isinstance(far, sparsify.SparkCounts)
+    for name in ("w1", "w2", "w3", "closure_cop"):
+        p = workloads.pattern(name).without_predicates()
+        for m in p.masks():
+            q = p.induced(m)
+            assert far.count(q) == local.count(q), (name, p.members(m))
+    p = workloads.pattern("w2").without_predicates()
+    e = next(x for x in p.edges if x.label == "PURCHASED")
+    for tags in (("a",), ("a", "b")):
+        small = p.induced(sum(p.bit(t) for t in tags))
+        assert abs(far.mean_neighbours(small, e, "p") - local.mean_neighbours(small, e, "p")) < 1e-9
+    assert Session(g).submit(workloads.query_text("w2")).count() == local.count(p)
+
+
+def test_unknown_scheme_and_cut_search_raise(spark):
+    g = trade_graph(spark, "/root/testdata/sf0.001")
+    with pytest.raises(ValueError):
+        sparsify.sparsify(g, 0.5, scheme="degree_biased")

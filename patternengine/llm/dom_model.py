@@ -37,7 +37,9 @@ CONTAINERS = set("html body article main section div header footer nav aside for
 TEXTUAL = set("p h1 h2 h3 h4 h5 h6 li dt dd td th pre blockquote figcaption address summary legend caption center hgroup".split())
 HEADINGS = {f"h{k}" for k in range(1, 7)}
 BLOCKS = CONTAINERS | TEXTUAL
-SILENT = "script style noscript template iframe svg math textarea select button object audio video canvas head title datalist".split()
+SILENT = "script style noscript template iframe textarea select button object audio video canvas title datalist".split()
+#: Elements of other languages, which may be closed in their own tag and may hold themselves.
+FOREIGN = {"svg"}
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}}
 SCOPES = {"li": {"ul", "ol"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {"table", "tbody", "thead", "tfoot"}, "td": {"tr"}, "th": {"tr"}}
 
@@ -74,7 +76,7 @@ class Page:
 def parse(source: str) -> Page:
     """Block elements and the pieces of text directly in them."""
     page = Page([Node("body", -1)])
-    stack, buffer, in_link = [0], [], False
+    stack, buffer, in_link, foreign = [0], [], False, 0
 
     def flush() -> None:
         text = " ".join("".join(buffer).split())
@@ -84,6 +86,16 @@ def parse(source: str) -> Page:
 
     for m in _TOKEN.finditer(source):
         name = m[3]
+        if name and name.lower() in FOREIGN:
+            if m[2]:
+                foreign = max(0, foreign - 1)
+            elif not m[4].rstrip().endswith("/"):
+                foreign += 1
+            continue
+        if foreign and name and name.lower() in BLOCKS:
+            foreign = 0  # a block of the page ends what was left open
+        if foreign:
+            continue
         if name is None:
             piece = m[0]
             if piece[0] != "<" or piece == "<":

@@ -592,3 +592,14 @@ def test_lm_learns(spark):
     rows = [(i, " ".join(f"{(h := rng.choice(heads))} {h}stone {h}river" for _ in range(60))) for i in range(60)]
     got = lm_scoring.score_documents(spark.createDataFrame(rows, "doc_id long, text string")).where("held_out").collect()
     assert sum(r["score"] for r in got) > sum(r["base_score"] for r in got)
+
+
+def test_pages_with_head_and_foreign_elements_left_open():
+    article = "<article><h1>A heading of some words</h1>" + "".join(f"<p>{'plain words of an article, one after another. ' * 6}{k}</p>" for k in range(4)) + "</article>"
+    m = dom_model.trained()
+    want = m.extract(f"<html><head><title>t</title></head><body>{article}</body></html>")
+    assert want.count("plain words") == 24
+    for page in (f"<html><head><title>t</title><body>{article}", f"<html><head><meta charset=utf-8><body>{article}</html>", f"<body><svg/>{article}", f"<body><svg><svg><path d='x'/></svg><text>no</text></svg>{article}", f"<body><svg><path>{article}"):
+        assert m.extract(page) == want, page[:60]
+    formula = m.extract(f"<body>{article.replace('one after', '<math><mi>x</mi></math> after', 1)}")
+    assert "words of an article, x after another" in formula

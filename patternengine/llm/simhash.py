@@ -55,7 +55,7 @@ LOOSE = ((64, 130), (32, 138), (12, 152))
 #: Documents looked at for frequent shingles, in how many of them a shingle is frequent, and most of them noted.
 LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
 #: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part.
-TURNS, EASY, PART = 9, 8, 10_000
+TURNS, EASY, PART = 2, 8, 10_000
 #: Texts of one side in a cell, about, and least number of cells a text goes to, where pairs are many.
 CELL, CELLS = 5000, 8
 #: Keys in a bucket, about; rows that are broadcast.
@@ -291,8 +291,8 @@ def _shared(docs: DataFrame, total: int, shingle: int, similarity: float, often)
     return packed.repartition(parts, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, "key long, node long")
 
 
-def _apart(a: str, b: str) -> Column:
-    return sum((F.bit_count(F.get(a, F.lit(k)).bitwiseXOR(F.get(b, F.lit(k)))) for k in range(LANES)), F.lit(0))
+def _apart(a: str, b: str, lanes: int = LANES) -> Column:
+    return sum((F.bit_count(F.get(a, F.lit(k)).bitwiseXOR(F.get(b, F.lit(k)))) for k in range(lanes)), F.lit(0))
 
 
 def _may_be(similarity: float) -> Column:
@@ -322,11 +322,12 @@ def _alike(similarity: float, shingle: int):
     return run
 
 
-def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float) -> DataFrame:
+def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float, fit: bool = False) -> DataFrame:
     """The pairs (u, v) of nodes whose sets of shingles have at least that Jaccard similarity, by the texts themselves."""
     mine = classes.select(F.col("node").alias("u"), F.col("n").alias("nu"), F.col("lanes").alias("lu"))
     other = classes.select(F.col("node").alias("v"), F.col("n").alias("nv"), F.col("lanes").alias("lv"))
-    left = cut(pairs.join(mine, "u").join(other, "v").where(_may_be(similarity)).select("u", "v"))
+    # pairs that ``fit`` were found by their sizes and fingerprints
+    left = cut(pairs if fit else pairs.join(mine, "u").join(other, "v").where(_may_be(similarity)).select("u", "v"))
     nodes = left.select(F.col("u").alias("node")).union(left.select("v")).distinct()
     wanted = cut(classes.select("node", "i", "t").join(nodes, "node"))
     wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
@@ -378,12 +379,12 @@ def _met(shared: DataFrame) -> DataFrame:
 def _met_again(rest: DataFrame, turn: int) -> DataFrame:
     """Each node with the nearest of its representatives in other components: those of its keys with its byte of the turn."""
     byte = F.shiftrightunsigned(F.get("lanes", F.lit(turn % LANES)), 8 * (turn // LANES) % BITS).bitwiseAND(F.lit(255))
-    dealt = rest.withColumn("byte", byte)
+    dealt = rest.select("key", "node", "c", F.slice("lanes", 1, 2).alias("lanes"), byte.alias("byte"))  # two lanes rank well enough
     member = F.struct("c", "node", "lanes")
     ends = dealt.groupBy("key", "byte").agg(F.min(member).alias("low"), F.max(member).alias("high")).where("low.c < high.c")
     met = dealt.join(ends, ["key", "byte"]).withColumn("other", F.when(F.col("low.c") != F.col("c"), F.col("low")).otherwise(F.col("high")))
     met = met.select("node", "lanes", F.col("other.node").alias("b"), F.col("other.lanes").alias("lb"))
-    return met.groupBy(F.col("node").alias("a")).agg(F.min(F.struct(_apart("lanes", "lb").alias("apart"), "b"))["b"].alias("b"))
+    return met.groupBy(F.col("node").alias("a")).agg(F.min(F.struct(_apart("lanes", "lb", 2).alias("apart"), "b"))["b"].alias("b"))
 
 
 def _ordered(pairs: DataFrame) -> DataFrame:
@@ -433,7 +434,7 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
         roots = components(edges)
         rest = _crossing(rest.select("key", "node"), roots)
     if not rest.isEmpty():
-        edges = edges.unionByName(verified(_ordered(_across(rest.join(looks, "node"), similarity)), classes, base, shingle, similarity))
+        edges = edges.unionByName(verified(_ordered(_across(rest.join(looks, "node"), similarity)), classes, base, shingle, similarity, fit=True))
         roots = components(edges)
     rooted = classes.select("node", "i", "t").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     kept = rooted.groupBy("root").agg(F.min(F.struct("i", "t")).alias("r")).select("r.i", "r.t")

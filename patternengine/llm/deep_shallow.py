@@ -1,7 +1,7 @@
 """Deep-shallow ordering of many equal-length suffixes.
 
-The shallow part is a multikey quicksort whose characters are 8-byte words, run over all suffixes at once. Suffixes
-that still agree after ``SHALLOW`` bytes form groups of a long common prefix; a group that agrees in every byte is one
+The shallow part sorts all suffixes at once by their first two 8-byte words (a lexicographic sort of the two columns in
+numpy, where the method named has a multikey quicksort; the order is the same). Suffixes that still agree after ``SHALLOW`` bytes form groups of a long common prefix; a group that agrees in every byte is one
 class, any other is ordered by a blind trie, which looks at the positions where suffixes branch and compares each new
 suffix once with one leaf.
 """

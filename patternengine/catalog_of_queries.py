@@ -57,7 +57,7 @@ for _n in W.TEXT:
 
 #: One fixed draw of parameters for the predicate forms.
 FIXED = {
-    "w2": {"x": 5000, "part": "part 11"}, "w4": {"brand": "Brand#11", "brand2": "Brand#12"}, "w5": {"segment": "BUILDING"}, "w6": {"region": "EUROPE", "size": 7},
+    "w2": {"x": 5000, "part": "blue widget"}, "w4": {"brand": "Brand#11", "brand2": "Brand#12"}, "w5": {"segment": "BUILDING"}, "w6": {"region": "EUROPE", "size": 7},
     "w7": {"x": 5000}, "w8": {"date": "1998-01-01", "priority": "1-URGENT"}, "w9": {"region": "ASIA", "type": "PROMO"}, "w10": {"size": 10},
 }
 for _n, _params in FIXED.items():

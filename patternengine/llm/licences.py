@@ -123,6 +123,25 @@ def trained() -> tuple[list[dict[int, float]], list[float], float, float]:
     return w, [round(v, 3) for v in b], temperature, min(level, 0.9)
 
 
+def telling(pairs_of: dict[str, list[str]] = TEMPLATES) -> list[str]:
+    """Word pairs, such that a text with neither a cue word nor one of them holds less than ``CONFIRMS`` of any template."""
+    chosen: list[str] = []
+    for template in (t for ts in pairs_of.values() for t in ts):
+        words = tokens_py(template)
+        grams = {tuple(words[i : i + 3]) for i in range(len(words) - 2)}
+        has = lambda g: any(c in w for w in g for c in CUES) or any(p in chosen for p in (" ".join(g[:2]), " ".join(g[1:])))
+        while sum(not has(g) for g in grams) >= CONFIRMS * len(grams) - 1e-9:
+            left = [g for g in grams if not has(g)]
+            chosen.append(max((" ".join(g[k : k + 2]) for g in left for k in (0, 1)), key=lambda p: (len(p), p)))
+    return chosen
+
+
+def _may_hold(text: Column) -> Column:
+    """Whether a text can hold a candidate that counts: it has a cue word, or a pair without which nothing is confirmed."""
+    pairs = "|".join(p.replace(" ", "[^a-z0-9]+") for p in telling())
+    return F.lower(text).rlike(f"{'|'.join(CUES)}|(?<![a-z0-9])(?:{pairs})")
+
+
 def _grams(words: Column, n: int) -> Column:
     starts = F.when(F.size(words) >= n, F.sequence(F.lit(0), F.size(words) - n)).otherwise(F.array().cast("array<int>"))
     return F.transform(starts, lambda i: F.concat_ws(" ", *[F.get(words, i + k) for k in range(n)]))
@@ -179,18 +198,20 @@ def scan(docs: DataFrame, keep: tuple[str, ...] = ("doc_id",), text: str = "text
 
     Candidates are lines with a cue word. Paragraphs of several lines, and lines that have another mark only, are
     candidates too if they are accepted and none of their lines is confirmed for the same family. Without a cue word they
-    must be confirmed, as the other marks are words of common texts.
+    must be confirmed, as the other marks are words of common texts. Texts and paragraphs that cannot be (``telling``)
+    are not classified: the coverage of every template would be too low.
     """
-    lines = F.split(F.coalesce(docs[text], F.lit("")), "\n")
+    none = F.array().cast("array<string>")
+    lines = F.when(_may_hold(docs[text]), F.split(docs[text], "\n")).otherwise(none)
     staged = docs.select(*[docs[k] for k in keep], lines.alias("_lines"))
     cued = F.filter(F.transform("_lines", lambda x, i: F.struct(i.alias("line"), i.alias("last"), x.alias("text"))), lambda x: x["text"].rlike(f"(?i){CUE}"))
-    full = lambda i: F.coalesce(F.length(F.trim(F.regexp_replace(F.get("_lines", i), r"\s", " "))) > 0, F.lit(False))
-    every = F.sequence(F.lit(0), F.size("_lines") - 1)
+    full = lambda i: F.coalesce(F.get("_lines", i).rlike(r"\S"), F.lit(False))
+    every = F.when(F.size("_lines") > 0, F.sequence(F.lit(0), F.size("_lines") - 1)).otherwise(F.array().cast("array<int>"))
     starts = F.filter(every, lambda i: full(i) & ((i == 0) | ~full(i - 1)))
     ends = F.filter(every, lambda i: full(i) & ((i == F.size("_lines") - 1) | ~full(i + 1)))
     whole = F.transform(F.arrays_zip(starts.alias("a"), ends.alias("b")), lambda x: F.struct(x["a"].alias("line"), x["b"].alias("last"), F.concat_ws("\n", F.slice("_lines", x["a"] + 1, x["b"] - x["a"] + 1)).alias("text")))
-    several = F.filter(whole, lambda x: (x["line"] < x["last"]) & x["text"].rlike(f"(?i){MARK}"))
-    marked = F.filter(F.transform("_lines", lambda x, i: F.struct(i.alias("line"), i.alias("last"), x.alias("text"))), lambda x: x["text"].rlike(f"(?i){MARK}") & ~x["text"].rlike(f"(?i){CUE}"))
+    several = F.filter(whole, lambda x: (x["line"] < x["last"]) & _may_hold(x["text"]) & x["text"].rlike(f"(?i){MARK}"))
+    marked = F.filter(F.transform("_lines", lambda x, i: F.struct(i.alias("line"), i.alias("last"), x.alias("text"))), lambda x: _may_hold(x["text"]) & x["text"].rlike(f"(?i){MARK}") & ~x["text"].rlike(f"(?i){CUE}"))
 
     def one(x: Column) -> Column:
         return let(

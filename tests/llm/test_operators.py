@@ -356,6 +356,24 @@ def test_licences_wrapped_or_unconfirmed(spark, tmp_path):
     assert got == dict(enumerate(texts.values()))
 
 
+def test_licences_gate_loses_nothing(spark, monkeypatch):
+    rng = random.Random(6)
+    rows = []
+    for template in (t for ts in licences.TEMPLATES.values() for t in ts):
+        words = template.split()
+        for cut in range(4):
+            part = words[cut : len(words) - rng.randrange(3)]
+            if len(part) > 4 and rng.random() < 0.5:
+                part[rng.randrange(len(part))] = "stone"
+            rows.append((len(rows), rng.choice(["", "mit der bahn\n", "_"]) + rng.choice([" ", "\n", "_"]).join(part) + rng.choice(["", " river by the sea"])))
+    rows += [(len(rows), None), (len(rows) + 1, "")]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = lambda: {r["doc_id"]: [tuple(x) for x in r["found"] or ()] for r in licences.scan(frame).collect()}
+    gated = kept()
+    monkeypatch.setattr(licences, "_may_hold", lambda text: text.isNotNull())
+    assert gated == kept() and sum(any(x[5] for x in v) for v in gated.values()) > 40
+
+
 def test_licence_classifier_held_out():
     import random
 

@@ -56,6 +56,8 @@ LOOSE = ((64, 130), (32, 138), (12, 152))
 LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
 #: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part.
 TURNS, EASY, PART = 2, 8, 10_000
+#: Share of the pairs that a round has to settle for another one to follow, and least keys of a node that are noted.
+SETTLES, NOTED = 0.1, 8
 #: Texts of one side in a cell, about, and least number of cells a text goes to, where pairs are many.
 CELL, CELLS = 5000, 8
 #: Keys in a bucket, about; rows that are broadcast.
@@ -341,14 +343,14 @@ def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int
 
 
 def _in_cells(pairs: DataFrame, texts: DataFrame, sides: int, similarity: float, shingle: int) -> DataFrame:
-    """The verified pairs, where a text has many partners: it goes to ``sides`` cells by each side, not to every pair."""
+    """The verified pairs, where a text has many partners: it goes to ``sides`` cells, one for each group of partners, not to every pair."""
     group = lambda c: F.pmod(F.xxhash64(c), F.lit(sides)).cast("int")
     none, every = F.lit(None).cast("string"), F.explode(F.sequence(F.lit(0), F.lit(sides - 1))).alias("k")
+    cell = lambda g, h: (F.least(g, h) * sides + F.greatest(g, h)).alias("cell")
     spread = texts.select("node", "text", group("node").alias("g"), every)
-    mine = spread.select((F.col("g") * sides + F.col("k")).alias("cell"), F.lit(0).alias("kind"), F.col("node").alias("u"), F.lit(0).cast("long").alias("v"), "text")
-    other = spread.select((F.col("k") * sides + F.col("g")).alias("cell"), F.lit(0).alias("kind"), F.col("node").alias("u"), F.lit(0).cast("long").alias("v"), "text")
-    asked = pairs.select((group("u") * sides + group("v")).alias("cell"), F.lit(1).alias("kind"), "u", "v", none.alias("text"))
-    rows = mine.unionByName(other).unionByName(asked).repartition(sides * sides, "cell").sortWithinPartitions("cell", "kind")
+    held = spread.select(cell(F.col("g"), F.col("k")), F.lit(0).alias("kind"), F.col("node").alias("u"), F.lit(0).cast("long").alias("v"), "text")
+    asked = pairs.select(cell(group("u"), group("v")), F.lit(1).alias("kind"), "u", "v", none.alias("text"))
+    rows = held.unionByName(asked).repartition(sides * sides, "cell").sortWithinPartitions("cell", "kind")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, sets = None, {}
@@ -399,12 +401,18 @@ def _crossing(shared: DataFrame, roots: DataFrame) -> DataFrame:
 
 
 def _across(rest: DataFrame, similarity: float) -> DataFrame:
-    """Pairs of a key from different components whose sizes and fingerprints allow it; a large key is dealt in parts."""
+    """Pairs of a key from different components whose sizes and fingerprints allow it; a large key is dealt in parts.
+
+    A pair of several keys comes from the least one alone, as far as the noted keys of both nodes show it.
+    """
     parts = F.ceil(F.col("many") / F.lit(PART)).cast("int")
-    mine = rest.select("key", F.col("node").alias("a"), "c", F.col("n").alias("nu"), F.col("lanes").alias("lu"), F.pmod(F.xxhash64("node"), parts).cast("int").alias("s"))
-    other = rest.select("key", F.col("node").alias("b"), F.col("c").alias("d"), F.col("n").alias("nv"), F.col("lanes").alias("lv"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("s"))
+    noted = rest.groupBy("node").agg(F.slice(F.sort_array(F.collect_list("key")), 1, NOTED).alias("noted"))
+    rest = rest.join(noted, "node")
+    mine = rest.select("key", F.col("node").alias("a"), "c", F.col("n").alias("nu"), F.col("lanes").alias("lu"), F.col("noted").alias("ku"), F.pmod(F.xxhash64("node"), parts).cast("int").alias("s"))
+    other = rest.select("key", F.col("node").alias("b"), F.col("c").alias("d"), F.col("n").alias("nv"), F.col("lanes").alias("lv"), F.col("noted").alias("kv"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("s"))
     near = (mine["key"] == other["key"]) & (mine["s"] == other["s"]) & (F.col("a") < F.col("b")) & (F.col("c") != F.col("d")) & _may_be(similarity)
-    return mine.join(other, near).select("a", "b")
+    before = F.coalesce(F.array_min(F.array_intersect("ku", "kv")) < mine["key"], F.lit(False))
+    return mine.join(other, near & ~before).select("a", "b")
 
 
 def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
@@ -426,10 +434,13 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
     roots = components(edges)
     # what stars left apart: further stars while whole keys would be too many pairs, then every pair across components
     rest, looks = _crossing(shared, roots), classes.select("node", "n", "lanes")
+    before = math.inf
     for turn in range(TURNS):
         x = rest.groupBy("key").agg(F.max("many").alias("many")).agg(F.sum(F.col("many") * (F.col("many") - 1) / 2).alias("pairs"), F.sum("many").alias("rows")).first()
-        if (x["pairs"] or 0) <= EASY * (x["rows"] or 0):
+        pairs = x["pairs"] or 0
+        if pairs <= EASY * (x["rows"] or 0) or pairs > (1 - SETTLES) * before:
             break
+        before = pairs
         edges = edges.unionByName(verified(_ordered(_met_again(rest.join(looks, "node"), turn)), classes, base, shingle, similarity))
         roots = components(edges)
         rest = _crossing(rest.select("key", "node"), roots)

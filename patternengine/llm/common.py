@@ -31,6 +31,14 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def release(spark: SparkSession) -> None:
+    """Have the driver collect frames that nothing refers to, so that Spark removes the files of their shuffles.
+
+    Spark does so by itself, but only when the driver's heap fills, and rounds leave shuffles faster than that.
+    """
+    spark.sparkContext._jvm.System.gc()
+
+
 def width(df: DataFrame) -> int:
     """Number of shuffle partitions of the session."""
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from patternengine.llm.common import cut
+from patternengine.llm.common import cut, release
 
 
 def _state(edges: DataFrame) -> tuple:
@@ -33,6 +33,8 @@ def components(edges: DataFrame, limit: int = 60) -> DataFrame:
         down = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(down, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         forest = cut(small.unionByName(down.select("u", F.col("m").alias("v"))).distinct())
+        del both, least, large, down, small
+        release(forest.sparkSession)
         after = _state(forest)
         done, state = after == state, after
     if not done:

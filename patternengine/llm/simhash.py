@@ -41,7 +41,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from patternengine.llm.common import cut, slices, table, texts_of, width
+from patternengine.llm.common import cut, release, slices, table, texts_of, width
 from patternengine.llm.components import components
 
 BITS, SEED = 64, 42
@@ -335,6 +335,7 @@ def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int
     wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
     texts = base.join(wanted, ["i", "t"]).select("node", F.coalesce("text", F.lit("")).alias("text")).dropDuplicates(["node"])
     size, many = nodes.count(), left.count()
+    release(base.sparkSession)
     sides = max(CELLS, -(-size // CELL))
     if many > size * sides:
         return cut(_in_cells(left, texts, sides, similarity, shingle))
@@ -430,6 +431,7 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
     near = near.unionByName(classes.join(stands, "w0").select(F.col("node").alias("a"), "b"))
     total = classes.agg(F.sum("n")).first()[0] or 0
     shared = cut(_shared(base, total, shingle, similarity, often))
+    release(docs.sparkSession)
     edges = verified(_ordered(near.unionByName(_met(shared))), classes, base, shingle, similarity)
     roots = components(edges)
     # what stars left apart: further stars while whole keys would be too many pairs, then every pair across components

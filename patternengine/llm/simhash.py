@@ -16,7 +16,8 @@ some strangers. In ``similar_groups`` it gives first candidates only. The others
 their shingle sets in one common order, which any two sets of that Jaccard similarity do. Members of such a key meet
 representatives first, one a node and round: after the first round those of their key with an equal byte of fingerprint,
 of which the nearest is taken. Where several components still share a key, the pairs across components whose sizes and
-fingerprints allow it are compared at the end. Candidates are discarded by size and by the distance of ``LANES`` x 64 bits of fingerprint over the shingle set: at
+fingerprints allow it are compared at the end, in cells whose rows are linked at once and send on their links only.
+Candidates are discarded by size and by the distance of ``LANES`` x 64 bits of fingerprint over the shingle set: at
 a similarity of 0.8 about 78 of 512 bits differ (97 for small sets, deviation 9); ``LOOSE`` allows six deviations more.
 Every survivor is verified by the Jaccard similarity of the sets. No key is capped; frequent shingles come last in the
 order, so few texts share them.
@@ -32,7 +33,7 @@ from __future__ import annotations
 import math
 import random
 from collections.abc import Iterator
-from itertools import combinations, groupby, repeat
+from itertools import chain, combinations, groupby, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -54,12 +55,14 @@ IN_BLOCK, WIDE = 10, 8
 LOOSE = ((64, 130), (32, 138), (12, 152))
 #: Documents looked at for frequent shingles, in how many of them a shingle is frequent, and most of them noted.
 LOOKED_AT, OFTEN, MOST_OFTEN = 10_000, 5, 500_000
-#: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part.
-TURNS, EASY, PART = 2, 8, 10_000
+#: Rounds of stars, pairs for each row of a key that are compared at once, members of a key in one part at least.
+TURNS, EASY, PART = 2, 8, 500
 #: Share of the pairs that a round has to settle for another one to follow, and least keys of a node that are noted.
 SETTLES, NOTED = 0.1, 8
-#: Texts of one side in a cell, about, and least number of cells a text goes to, where pairs are many.
+#: Texts of one side in a cell, at most about, and number of cells a text goes to, where pairs are many, before sides grow.
 CELL, CELLS = 5000, 8
+#: Pairs looked at in one step.
+STEP = 100_000
 #: Keys in a bucket, about; rows that are broadcast.
 BUCKET_KEYS, FEW = 2_000_000, 200_000
 
@@ -324,16 +327,20 @@ def _alike(similarity: float, shingle: int):
     return run
 
 
-def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float, fit: bool = False) -> DataFrame:
+def _texts(base: DataFrame, classes: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(node, text) of some nodes."""
+    wanted = cut(classes.select("node", "i", "t").join(nodes, "node"))
+    wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
+    return base.join(wanted, ["i", "t"]).select("node", F.coalesce("text", F.lit("")).alias("text")).dropDuplicates(["node"])
+
+
+def verified(pairs: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float) -> DataFrame:
     """The pairs (u, v) of nodes whose sets of shingles have at least that Jaccard similarity, by the texts themselves."""
     mine = classes.select(F.col("node").alias("u"), F.col("n").alias("nu"), F.col("lanes").alias("lu"))
     other = classes.select(F.col("node").alias("v"), F.col("n").alias("nv"), F.col("lanes").alias("lv"))
-    # pairs that ``fit`` were found by their sizes and fingerprints
-    left = cut(pairs if fit else pairs.join(mine, "u").join(other, "v").where(_may_be(similarity)).select("u", "v"))
+    left = cut(pairs.join(mine, "u").join(other, "v").where(_may_be(similarity)).select("u", "v"))
     nodes = left.select(F.col("u").alias("node")).union(left.select("v")).distinct()
-    wanted = cut(classes.select("node", "i", "t").join(nodes, "node"))
-    wanted = F.broadcast(wanted) if wanted.count() <= FEW else wanted
-    texts = base.join(wanted, ["i", "t"]).select("node", F.coalesce("text", F.lit("")).alias("text")).dropDuplicates(["node"])
+    texts = _texts(base, classes, nodes)
     size, many = nodes.count(), left.count()
     release(base.sparkSession)
     sides = max(CELLS, -(-size // CELL))
@@ -401,19 +408,120 @@ def _crossing(shared: DataFrame, roots: DataFrame) -> DataFrame:
     return cut(named.join(open_, "key").select("key", "node", "c", "many"))
 
 
-def _across(rest: DataFrame, similarity: float) -> DataFrame:
-    """Pairs of a key from different components whose sizes and fingerprints allow it; a large key is dealt in parts.
+def _whole(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
+    """Rows of whole cells (equal in the first three columns) as they stream in, and the first row of each row's cell."""
+    held = None
+    for batch in chain(batches, [None]):
+        if batch is not None:
+            held = batch if held is None else pa.concat_batches([held, batch])
+        if held is None or not held.num_rows:
+            continue
+        new = np.any([np.diff(held.column(k).to_numpy()) != 0 for k in range(3)], axis=0)
+        first = np.concatenate([[0], np.flatnonzero(new) + 1])
+        done = held.num_rows if batch is None else int(first[-1])
+        if done:
+            yield held.slice(0, done), np.repeat(first, np.diff(np.append(first, held.num_rows)))[:done]
+            held = held.slice(done)
+
+
+def _pairs(first: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs of rows u < v of one cell each, about ``STEP`` at a time; ``first`` is the first row of each row's cell."""
+    many = np.arange(len(first)) - first
+    ends, a = np.cumsum(many), 0
+    while a < len(first):
+        before = int(ends[a] - many[a])
+        b = max(a + 1, int(np.searchsorted(ends, before + STEP, side="right")))
+        v = np.repeat(np.arange(a, b), many[a:b])
+        yield first[v] + np.arange(len(v)) - np.repeat(ends[a:b] - many[a:b] - before, many[a:b]), v
+        a = b
+
+
+def _open(similarity: float):
+    """Of rows (key, g, h, node, side, c, n, lanes, noted) those that some pair needs, up to ``c``.
+
+    A pair has two components, sizes and fingerprints that allow the similarity, and no lesser key that both nodes note.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, first in _whole(batches):
+            key, _, _, _, side, c, n = (rows.column(k).to_numpy() for k in range(7))
+            lanes, noted = (rows.column(k).flatten().to_numpy().reshape(len(key), -1) for k in (7, 8))
+            allowed = np.full(len(n), LANES * BITS)
+            for least, bits in reversed(LOOSE):
+                allowed[n >= least] = bits
+            needed = np.zeros(len(n), bool)
+            for u, v in _pairs(first):
+                at = (c[u] != c[v]) & ((side[u] != side[v]) | (side[v] < 0)) & (np.minimum(n[u], n[v]) >= np.maximum(n[u], n[v]) * similarity - 1e-6)
+                u, v = u[at], v[at]
+                at = np.bitwise_count((lanes[u] ^ lanes[v]).view(np.uint64)).sum(axis=1, dtype=np.int64) <= np.maximum(allowed[u], allowed[v])
+                u, v = u[at], v[at]
+                before, mine, other = np.zeros(len(u), bool), noted[u], noted[v]
+                for k in range(NOTED):
+                    before |= (mine[:, k] < key[v]) & (other == mine[:, k : k + 1]).any(axis=1)
+                needed[u[~before]] = needed[v[~before]] = True
+            if needed.any():
+                at = pa.array(np.flatnonzero(needed))
+                yield pa.RecordBatch.from_arrays([rows.column(k).take(at) for k in range(6)], names=["key", "g", "h", "node", "side", "c"])
+
+    return run
+
+
+def _linked(node: np.ndarray, side: np.ndarray, c: np.ndarray, sets: list[np.ndarray], similarity: float) -> list[tuple[int, int]]:
+    """Pairs of one cell, similar enough, that link all its components which any such pair links; no more than its rows."""
+    n = np.array([len(h) for h in sets])
+    begin = np.cumsum(n) - n
+    codes = np.unique(np.concatenate(sets), return_inverse=True)[1].astype(np.int32)
+    mark = np.zeros(int(codes.max()) + 1, bool)
+    c = np.unique(c, return_inverse=True)[1]
+    found = []
+    for v in range(1, len(n)):
+        u = np.flatnonzero((c[:v] != c[v]) & ((side[:v] != side[v]) | (side[v] < 0)) & (np.minimum(n[:v], n[v]) >= np.maximum(n[:v], n[v]) * similarity - 1e-6))
+        if not len(u):
+            continue
+        mine = codes[begin[v] : begin[v] + n[v]]
+        mark[mine] = True
+        starts = np.cumsum(n[u]) - n[u]
+        shared = np.add.reduceat(mark[codes[np.repeat(begin[u] - starts, n[u]) + np.arange(int(n[u].sum()))]], starts, dtype=np.int64)
+        mark[mine] = False
+        for x in u[shared >= similarity * (n[u] + n[v] - shared) - 1e-9].tolist():
+            if c[x] != c[v]:
+                c[c == c[x]] = c[v]
+                found.append((max(node[x], node[v]), min(node[x], node[v])))
+    return found
+
+
+def _link(similarity: float, shingle: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, first in _whole(batches):
+            node, side, c = (rows.column(k).to_numpy() for k in (3, 4, 5))
+            found, starts = [], np.unique(first)
+            for a, b in zip(starts.tolist(), [*starts[1:].tolist(), rows.num_rows], strict=True):
+                sets = [shingle_set(t, shingle) for t in texts_of(rows.slice(a, b - a), "text")]
+                found += _linked(node[a:b], side[a:b], c[a:b], sets, similarity)
+            yield pa.RecordBatch.from_arrays([pa.array([int(f[i]) for f in found], pa.int64()) for i in (0, 1)], ["u", "v"])
+
+    return run
+
+
+def _across(rest: DataFrame, classes: DataFrame, base: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """Verified links between the components that share a key, no more of them than rows.
 
-    A pair of several keys comes from the least one alone, as far as the noted keys of both nodes show it.
+    A key of many rows is dealt in parts, and every two parts meet in a cell. Sizes and fingerprints say which rows of a cell
+    need their texts; these go to the cell, whose pairs are verified there and linked at once, so most pairs are never looked at.
+    A pair of several keys is looked for in the least one alone, as far as the noted keys of both nodes show it.
     """
-    parts = F.ceil(F.col("many") / F.lit(PART)).cast("int")
+    size = F.least(F.lit(CELL), F.greatest(F.lit(PART), F.col("many") / F.lit(max(1, CELLS))))
+    parts = F.ceil(F.col("many") / size).cast("int")
     noted = rest.groupBy("node").agg(F.slice(F.sort_array(F.collect_list("key")), 1, NOTED).alias("noted"))
-    rest = rest.join(noted, "node")
-    mine = rest.select("key", F.col("node").alias("a"), "c", F.col("n").alias("nu"), F.col("lanes").alias("lu"), F.col("noted").alias("ku"), F.pmod(F.xxhash64("node"), parts).cast("int").alias("s"))
-    other = rest.select("key", F.col("node").alias("b"), F.col("c").alias("d"), F.col("n").alias("nv"), F.col("lanes").alias("lv"), F.col("noted").alias("kv"), F.explode(F.sequence(F.lit(0), parts - 1)).alias("s"))
-    near = (mine["key"] == other["key"]) & (mine["s"] == other["s"]) & (F.col("a") < F.col("b")) & (F.col("c") != F.col("d")) & _may_be(similarity)
-    before = F.coalesce(F.array_min(F.array_intersect("ku", "kv")) < mine["key"], F.lit(False))
-    return mine.join(other, near & ~before).select("a", "b")
+    noted = noted.select("node", F.array(*[F.coalesce(F.get("noted", F.lit(k)), F.get("noted", F.lit(0))) for k in range(NOTED)]).alias("noted"))
+    dealt = rest.join(classes.select("node", "n", "lanes"), "node").join(noted, "node")
+    dealt = dealt.withColumn("s", F.pmod(F.xxhash64("node"), parts).cast("int")).withColumn("k", F.explode(F.sequence(F.lit(0), parts - 1)))
+    side = F.when(F.col("s") == F.col("k"), -1).otherwise((F.col("s") > F.col("k")).cast("int")).alias("side")
+    cells = dealt.select("key", F.least("s", "k").alias("g"), F.greatest("s", "k").alias("h"), "node", side, "c", "n", "lanes", "noted")
+    held, by = "key long, g int, h int, node long, side int, c long", ("key", "g", "h")
+    few = cut(cells.repartition(width(rest), *by).sortWithinPartitions(*by).mapInArrow(_open(similarity), held))
+    whole = few.join(_texts(base, classes, few.select("node").distinct()), "node").select("key", "g", "h", "node", "side", "c", "text")
+    return cut(whole.repartition(width(rest), *by).sortWithinPartitions(*by).mapInArrow(_link(similarity, shingle), "u long, v long"))
 
 
 def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
@@ -447,7 +555,7 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
         roots = components(edges)
         rest = _crossing(rest.select("key", "node"), roots)
     if not rest.isEmpty():
-        edges = edges.unionByName(verified(_ordered(_across(rest.join(looks, "node"), similarity)), classes, base, shingle, similarity, fit=True))
+        edges = edges.unionByName(_across(rest, classes, base, shingle, similarity))
         roots = components(edges)
     rooted = classes.select("node", "i", "t").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     kept = rooted.groupBy("root").agg(F.min(F.struct("i", "t")).alias("r")).select("r.i", "r.t")

@@ -185,6 +185,39 @@ def test_stage_finds_copies_behind_unlike_texts(spark, monkeypatch, often, easy,
     assert 151 not in {r["doc_id"] for r in got}
 
 
+@pytest.mark.parametrize("part", [500, 20])
+def test_links_across_components_grow_with_the_rows(spark, monkeypatch, part):
+    """160 texts that are all alike and that no star has linked: not 12720 pairs, but a few links for each text, in one cell or in parts."""
+    monkeypatch.setattr(simhash, "TURNS", 0)
+    monkeypatch.setattr(simhash, "PART", part)
+    monkeypatch.setattr(simhash, "CELL", part)
+    monkeypatch.setattr(simhash, "STEP", 50, raising=False)
+    monkeypatch.setattr(simhash, "_met", lambda shared: shared.select(shared["node"].alias("a"), shared["node"].alias("b")))  # no stars
+    counts, plain = [], simhash.components
+    monkeypatch.setattr(simhash, "components", lambda edges: counts.append(edges.count()) or plain(edges))
+    rng = random.Random(25)
+    base = text(rng, 404).split()
+    texts = [_edited(base, set(range(k, k + 20)), f"edit{k}") for k in range(2, 162)] + [text(rng, 100)]
+    got = simhash.stage(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "").collect()
+    assert sorted(r["doc_id"] for r in got) == [0, 160]
+    assert counts[-1] - counts[0] < (6 if part == 500 else 12) * len(texts)
+
+
+def test_cells_hold_whole_groups_and_all_their_pairs(monkeypatch):
+    monkeypatch.setattr(simhash, "STEP", 7)
+    sizes = [1, 5, 2, 9, 1, 3]
+    key = np.repeat(np.arange(len(sizes)), sizes)
+    rows = pa.RecordBatch.from_arrays([pa.array(x) for x in (key, key % 2, key * 0, np.arange(len(key)))], names=["key", "g", "h", "node"])
+    for step in (1, 4, 30):
+        seen = set()
+        for whole, first in simhash._whole(iter(rows.slice(a, step) for a in range(0, len(key), step))):
+            node, k = whole.column(3).to_numpy(), whole.column(0).to_numpy()
+            assert (k[first] == k).all()
+            for u, v in simhash._pairs(first):
+                seen |= set(zip(node[u].tolist(), node[v].tolist(), strict=True))
+        assert seen == {(a, b) for b in range(len(key)) for a in range(b) if key[a] == key[b]}
+
+
 def test_wide_fingerprints_leave_room_for_the_similarity():
     """Sets of a Jaccard similarity of 0.8 differ by far fewer bits than are allowed, at every size."""
     rng = np.random.default_rng(24)

@@ -7,6 +7,8 @@ its side of the join can be split at run time.
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,9 +20,31 @@ def _state(edges: DataFrame) -> tuple:
     return r[0], r[1]
 
 
-def components(edges: DataFrame, limit: int = 60) -> DataFrame:
-    """(node, root) for every node of ``edges`` (u, v); root is the least node of the component. Raises if ``limit`` rounds are too few."""
-    forest = cut(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
+def settled(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Nodes and roots of edges in memory: every root takes the least root across its edges until none changes."""
+    nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    a, b = at[: len(u)], at[len(u) :]
+    root = np.arange(len(nodes))
+    while True:
+        x, y = root[a], root[b]
+        if (x == y).all():
+            return nodes, nodes[root]
+        np.minimum.at(root, np.maximum(x, y), np.minimum(x, y))
+        while (root[root] != root).any():
+            root = root[root]
+
+
+def components(edges: DataFrame, limit: int = 60, few: int = 0) -> DataFrame:
+    """(node, root) for every node of ``edges`` (u, v); root is the least node of the component. Raises if ``limit`` rounds are too few.
+
+    Up to ``few`` edges are settled on the driver without rounds.
+    """
+    pairs = edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
+    if few and pairs.count() <= few:
+        held = pairs.toArrow()
+        nodes, roots = settled(*(held.column(k).to_numpy() for k in (0, 1)))
+        return edges.sparkSession.createDataFrame(pa.table({"node": pa.array(nodes, pa.int64()), "root": pa.array(roots, pa.int64())}))
+    forest = cut(pairs)
     state = _state(forest)
     done = not state[0]
     for _ in range(limit):

@@ -38,6 +38,7 @@ from itertools import chain, combinations, groupby, repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -63,7 +64,7 @@ SETTLES, NOTED = 0.1, 8
 CELL, CELLS = 5000, 8
 #: Pairs looked at in one step.
 STEP = 100_000
-#: Keys in a bucket, about; rows that are broadcast.
+#: Keys in a bucket, about; rows that are broadcast, or edges that are settled on the driver.
 BUCKET_KEYS, FEW = 2_000_000, 200_000
 
 
@@ -490,13 +491,21 @@ def _linked(node: np.ndarray, side: np.ndarray, c: np.ndarray, sets: list[np.nda
     return found
 
 
+def _small(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(node, text) with the texts compressed, since one may go to several cells."""
+    small = zstandard.ZstdCompressor(level=3)
+    for batch in slices(batches, "text"):
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([small.compress(t) for t in texts_of(batch, "text")], pa.binary())], names=["node", "text"])
+
+
 def _link(similarity: float, shingle: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        wide = zstandard.ZstdDecompressor()
         for rows, first in _whole(batches):
             node, side, c = (rows.column(k).to_numpy() for k in (3, 4, 5))
             found, starts = [], np.unique(first)
             for a, b in zip(starts.tolist(), [*starts[1:].tolist(), rows.num_rows], strict=True):
-                sets = [shingle_set(t, shingle) for t in texts_of(rows.slice(a, b - a), "text")]
+                sets = [shingle_set(wide.decompress(t), shingle) for t in rows.column(6).slice(a, b - a).to_pylist()]
                 found += _linked(node[a:b], side[a:b], c[a:b], sets, similarity)
             yield pa.RecordBatch.from_arrays([pa.array([int(f[i]) for f in found], pa.int64()) for i in (0, 1)], ["u", "v"])
 
@@ -520,7 +529,8 @@ def _across(rest: DataFrame, classes: DataFrame, base: DataFrame, shingle: int,
     cells = dealt.select("key", F.least("s", "k").alias("g"), F.greatest("s", "k").alias("h"), "node", side, "c", "n", "lanes", "noted")
     held, by = "key long, g int, h int, node long, side int, c long", ("key", "g", "h")
     few = cut(cells.repartition(width(rest), *by).sortWithinPartitions(*by).mapInArrow(_open(similarity), held))
-    whole = few.join(_texts(base, classes, few.select("node").distinct()), "node").select("key", "g", "h", "node", "side", "c", "text")
+    texts = cut(_texts(base, classes, few.select("node").distinct()).mapInArrow(_small, "node long, text binary"))
+    whole = few.join(texts, "node").select("key", "g", "h", "node", "side", "c", "text")
     return cut(whole.repartition(width(rest), *by).sortWithinPartitions(*by).mapInArrow(_link(similarity, shingle), "u long, v long"))
 
 
@@ -541,7 +551,7 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
     shared = cut(_shared(base, total, shingle, similarity, often))
     release(docs.sparkSession)
     edges = verified(_ordered(near.unionByName(_met(shared))), classes, base, shingle, similarity)
-    roots = components(edges)
+    roots = components(edges, few=FEW)
     # what stars left apart: further stars while whole keys would be too many pairs, then every pair across components
     rest, looks = _crossing(shared, roots), classes.select("node", "n", "lanes")
     before = math.inf
@@ -552,11 +562,11 @@ def similar_groups(docs: DataFrame, doc_id: str, text: str, shingle: int = 5, si
             break
         before = pairs
         edges = edges.unionByName(verified(_ordered(_met_again(rest.join(looks, "node"), turn)), classes, base, shingle, similarity))
-        roots = components(edges)
+        roots = components(edges, few=FEW)
         rest = _crossing(rest.select("key", "node"), roots)
     if not rest.isEmpty():
         edges = edges.unionByName(_across(rest, classes, base, shingle, similarity))
-        roots = components(edges)
+        roots = components(edges, few=FEW)
     rooted = classes.select("node", "i", "t").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     kept = rooted.groupBy("root").agg(F.min(F.struct("i", "t")).alias("r")).select("r.i", "r.t")
     return kept, profiles.select("i", "t")

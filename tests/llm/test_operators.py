@@ -194,7 +194,7 @@ def test_links_across_components_grow_with_the_rows(spark, monkeypatch, part):
     monkeypatch.setattr(simhash, "STEP", 50, raising=False)
     monkeypatch.setattr(simhash, "_met", lambda shared: shared.select(shared["node"].alias("a"), shared["node"].alias("b")))  # no stars
     counts, plain = [], simhash.components
-    monkeypatch.setattr(simhash, "components", lambda edges: counts.append(edges.count()) or plain(edges))
+    monkeypatch.setattr(simhash, "components", lambda edges, **k: counts.append(edges.count()) or plain(edges, **k))
     rng = random.Random(25)
     base = text(rng, 404).split()
     texts = [_edited(base, set(range(k, k + 20)), f"edit{k}") for k in range(2, 162)] + [text(rng, 100)]
@@ -239,6 +239,16 @@ def test_components_say_when_rounds_run_out(spark):
     assert {r["root"] for r in components(edges).collect()} == {0}
 
 
+def test_components_settled_on_the_driver_or_in_rounds(spark, monkeypatch):
+    rng = random.Random(26)
+    pairs = [(rng.randrange(300), rng.randrange(300)) for _ in range(150)] + [(k, k + 1) for k in range(400, 460)] + [(-5, 7), (9, 9)]
+    edges = spark.createDataFrame(pairs, "u long, v long")
+    want = {tuple(r) for r in components(edges).collect()}
+    monkeypatch.setattr("patternengine.llm.components.cut", None)
+    assert {tuple(r) for r in components(edges, few=1000).collect()} == want
+    assert components(edges.limit(0), few=1000).count() == 0
+
+
 def test_stage_keeps_unlike_rows_without_own_id(spark):
     rng = random.Random(23)
     a, b, c, d = (text(rng, 80) for _ in range(4))

@@ -42,6 +42,7 @@ def components(edges: DataFrame, limit: int = 60, few: int = 0) -> DataFrame:
     pairs = edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
     if few and pairs.count() <= few:
         held = pairs.toArrow()
+        release(edges.sparkSession)
         nodes, roots = settled(*(held.column(k).to_numpy() for k in (0, 1)))
         return edges.sparkSession.createDataFrame(pa.table({"node": pa.array(nodes, pa.int64()), "root": pa.array(roots, pa.int64())}))
     forest = cut(pairs)
